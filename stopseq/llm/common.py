@@ -1,19 +1,21 @@
-"""Helpers shared by the operators: tables, shared storage, graph components."""
+"""Helpers shared by the operators: tables, packaging, graph components."""
 
 from __future__ import annotations
 
 import atexit
 import shutil
 import tempfile
-import uuid
 import zipfile
 from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from stopseq.storage import Scratch
+
+__all__ = ["DOC_COLUMNS", "Scratch", "components", "fresh_key", "ship", "table"]
+
 DOC_COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
-_own_dir: str | None = None
 
 
 def ship(spark: SparkSession) -> None:
@@ -34,48 +36,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share (`spark.checkpoint.dir`).
-
-    Only where the cluster names none (local tests) a temporary folder of this
-    process is used; it is deleted at exit.
-    """
-    global _own_dir
-    named = spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if named:
-        return named.rstrip("/")
-    if not spark.sparkContext.master.startswith("local["):
-        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
-    if _own_dir is None:
-        _own_dir = tempfile.mkdtemp(prefix="stopseq-")
-        atexit.register(shutil.rmtree, _own_dir, ignore_errors=True)
-    return f"file://{_own_dir}"
-
-
-class Scratch:
-    """Tables written to the shared folder, so that lost executors cost no recomputation.
-
-    `save` cuts the lineage; `drop` removes every saved table except those named.
-    """
-
-    def __init__(self, spark: SparkSession, tag: str):
-        self.spark, self.root = spark, f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
-        self.names: set[str] = set()
-
-    def save(self, df: DataFrame, name: str) -> DataFrame:
-        path = f"{self.root}/{name}"
-        df.write.mode("overwrite").parquet(path)
-        self.names.add(name)
-        return self.spark.read.schema(df.schema).parquet(path)
-
-    def drop(self, *keep: str) -> None:
-        jvm, conf = self.spark.sparkContext._jvm, self.spark.sparkContext._jsc.hadoopConfiguration()
-        for name in self.names - set(keep):
-            path = jvm.org.apache.hadoop.fs.Path(f"{self.root}/{name}")
-            path.getFileSystem(conf).delete(path, True)
-        self.names &= set(keep)
-
-
 def fresh_key(*cols: str):
     """A second join key that follows from the first.
 

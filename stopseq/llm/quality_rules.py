@@ -21,6 +21,7 @@ from __future__ import annotations
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
 from . import kernels
 from .common import DOC_COLUMNS, Scratch, table
@@ -36,25 +37,28 @@ MEASURES = {
     "word_repeat": ("1000 * n_repeat_words div greatest(n_words, 1)", 100),
     "capital_rate": ("1000 * n_capital_words div greatest(n_words, 1)", 100),
 }
-STATS = "doc_id long, lang string, source string, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, n_lines long, n_capital_words long"
+COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines", "n_capital_words")
 
 
-def _measured(batches):
-    for b in batches:
-        rows = []
-        for data in kernels.utf8(b.column("text")):
-            data = data or b""
-            words = data.split()
-            rows.append((*kernels.text_stats(data), sum(1 for x in data.split(b"\n") if x and not x.isspace()), sum(1 for w in words if w.isupper())))
-        cols = list(zip(*rows)) if rows else [()] * 7
-        yield pa.RecordBatch.from_arrays(
-            [b.column("doc_id").cast(pa.int64()), b.column("lang").cast(pa.string()), b.column("source").cast(pa.string()), *(pa.array(c, pa.int64()) for c in cols)],
-            names=[x.split()[0] for x in STATS.split(", ")])
+def _measured(names: list[str]):
+    def run(batches):
+        for b in batches:
+            rows = []
+            for data in kernels.utf8(b.column("text")):
+                data = data or b""
+                words = data.split()
+                lines = sum(1 for x in data.split(b"\n") if x and not x.isspace())
+                rows.append((*kernels.text_stats(data), lines, sum(1 for w in words if w.isupper())))
+            cols = list(zip(*rows)) if rows else [()] * 7
+            yield pa.RecordBatch.from_arrays([*(b.column(c) for c in names), *(pa.array(c, pa.int64()) for c in cols)], names=[*names, *COUNTS])
+    return run
 
 
-def measure(docs: DataFrame) -> DataFrame:
-    """One row of counts per text; whole texts, nothing else of the table is read."""
-    return docs.select("doc_id", "text", "lang", "source").mapInArrow(_measured, STATS)
+def measure(docs: DataFrame, names: tuple[str, ...] = ("doc_id", "lang", "source")) -> DataFrame:
+    """The named columns and a text's counts; whole texts, nothing else of the table is read."""
+    docs = docs.select("text", *(c for c in names if c != "text"))
+    fields = [f for c in names for f in docs.schema.fields if f.name == c]
+    return docs.mapInArrow(_measured(list(names)), StructType([*fields, *(StructField(c, LongType()) for c in COUNTS)]))
 
 
 def sketch(values: DataFrame, group: list[str], value: str) -> DataFrame:
@@ -90,22 +94,27 @@ def fences(stats: DataFrame) -> DataFrame:
     return picked.groupBy("lang", "source").agg(*(F.max(F.when(F.col("measure") == k, F.col("fence"))).alias(f"{k}_fence") for k in MEASURES))
 
 
-def judge(docs: DataFrame) -> DataFrame:
-    """(doc_id, counts, base_failed, kept, each measure's fence) for every row of docs(doc_id, text, lang, source)."""
-    scratch = Scratch(docs.sparkSession, "quality")
-    stats = scratch.save(measure(docs), "stats")
-    limits = fences(stats)
-    # A group is one of lang x source; the key pair is salted no further because the
-    # small side is one row per group and adaptive execution splits hot groups.
-    joined = stats.alias("d").join(limits.alias("f"), F.expr("d.lang <=> f.lang and d.source <=> f.source"), "left")
+def _verdict(rows: DataFrame, limits: DataFrame) -> DataFrame:
+    """rows with base_failed, kept and their fences; one row of limits per group, so the join adds none."""
+    joined = rows.alias("d").join(limits.alias("f"), F.expr("d.lang <=> f.lang and d.source <=> f.source"), "left")
     failed = F.expr("d.n_words < 50 or 100 * d.n_repeat_words > 50 * d.n_words")
     odd = F.lit(False)
     for k, (e, _) in MEASURES.items():
         odd = odd | F.coalesce(F.expr(e) > F.col(f"{k}_fence"), F.lit(False))
-    return joined.select(
-        "d.doc_id", *(f"d.{c}" for c in ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")),
-        failed.alias("base_failed"), (~failed & ~odd).alias("kept"), *(f"{k}_fence" for k in MEASURES))
+    return joined.select("d.*", failed.alias("base_failed"), (~failed & ~odd).alias("kept"), *(f"{k}_fence" for k in MEASURES))
+
+
+def judge(docs: DataFrame) -> DataFrame:
+    """(doc_id, counts, base_failed, kept, each measure's fence) for every row of docs(doc_id, text, lang, source)."""
+    stats = Scratch(docs.sparkSession, "quality").save(measure(docs), "stats")
+    return _verdict(stats, fences(stats)).select("doc_id", *COUNTS[:5], "base_failed", "kept", *(f"{k}_fence" for k in MEASURES))
 
 
 def op2_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judge(table(spark, sf_dir, "documents"))
+
+
+def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pipeline stage: the rows whose verdict is kept. Texts are measured again beside their columns rather than moved to join a verdict."""
+    stats = Scratch(spark, "quality").save(measure(docs), "stats")
+    return _verdict(measure(docs, DOC_COLUMNS), fences(stats)).where("kept").select(*DOC_COLUMNS)

@@ -104,7 +104,7 @@ def mine(toi: DataFrame, cat: DataFrame, bound: Bound, variant: str = "legal_pos
         accepted.append(level(kept).select("ids", "seq"))
         levels.append((k, *c[:3], time.time() - began))
         prev = kept.select("seq", "live")
-        if not c[3] or longest is not None and how == "valid" and k >= longest:
+        if not c[3] or longest is not None and how in ("valid", "naive") and k >= longest:
             break
         if support_stop and percent:
             whole = rows.join(_contributing(rows, accepted, k), "oid", "left_semi").agg(F.count_distinct("oid")).first()[0]

@@ -27,6 +27,8 @@ from .common import table
 BUCKETS = 1 << 16
 #: Bound on the texts that the scorer is trained on.
 SAMPLE = 3000
+#: Texts sent to the choice of the sample, as a multiple of it.
+MARGIN = 2
 EPOCHS = 6
 KEEP = 0.5
 LABELLERS = ("length", "symbols", "repeats", "lines", "capitals", "signs", "word_length", "stops")
@@ -134,7 +136,10 @@ def classify(docs: DataFrame, sample: int = SAMPLE) -> DataFrame:
     patterns = np.array([[int(x) for x in r["pattern"].split(",")] for r in counted]).reshape(len(counted), len(LABELLERS))
     share, good = fit_labellers(patterns, np.array([r["count"] for r in counted]))
     weak = dict(zip((r["pattern"] for r in counted), posterior(patterns, share, good).tolist()))
-    picked = docs.where("text is not null").select("text", F.xxhash64("doc_id").alias("h")).orderBy("h").limit(sample)
+    # Hashes are uniform, so the smallest of all lie below this bound; else every task would send `sample` texts to one.
+    share_sent = min(1.0, MARGIN * sample / max(sum(r["count"] for r in counted), 1))
+    below = min(int(share_sent * 2**64) - 2**63, 2**63 - 1)
+    picked = docs.where("text is not null").select("text", F.xxhash64("doc_id").alias("h")).where(F.col("h") <= below).orderBy("h").limit(sample)
 
     def featured(batches):
         for b in batches:

@@ -34,9 +34,9 @@ KEEP = 0.5
 LABELLERS = ("length", "symbols", "repeats", "lines", "capitals", "signs", "word_length", "stops")
 
 
-def votes(data: bytes) -> list[int]:
-    """One vote per labeller."""
-    n, chars, symbols, dup_lines, repeats = kernels.text_stats(data)
+def votes(data: bytes, stats: tuple[int, ...] | None = None) -> list[int]:
+    """One vote per labeller; stats are the text's, if known."""
+    n, chars, symbols, dup_lines, repeats = stats or kernels.text_stats(data)
     if not n:
         return [0] + [-1] * (len(LABELLERS) - 1)
     words = data.split()
@@ -95,7 +95,7 @@ class _Shape(dict):
 _shape = _Shape()
 
 
-def hashed(data: bytes | None) -> tuple[np.ndarray, np.ndarray]:
+def hashed(data: bytes | None, stats: tuple[int, ...] | None = None) -> tuple[np.ndarray, np.ndarray]:
     """(buckets, values) with unit length: word shapes, their share of repeats, and log length."""
     words = (data or b"").split()
     if not words:
@@ -103,7 +103,7 @@ def hashed(data: bytes | None) -> tuple[np.ndarray, np.ndarray]:
     at = np.fromiter(map(_shape.__getitem__, words), dtype=np.int64, count=len(words))
     bucket, count = np.unique(at, return_counts=True)
     value = np.sqrt(count / len(words))
-    n, _, symbols, lines, repeats = kernels.text_stats(data)
+    n, _, symbols, lines, repeats = stats or kernels.text_stats(data)
     more = [symbols / n, repeats / n, lines / n, min(np.log1p(n) / 10, 1), 1.0]
     extra = np.array([xxhash.xxh3_64_intdigest(f"stat{k}".encode()) % BUCKETS for k in range(len(more))])
     return np.concatenate([bucket, extra]), np.concatenate([value, np.minimum(more, 3)])
@@ -155,8 +155,9 @@ def classify(docs: DataFrame, sample: int = SAMPLE) -> DataFrame:
         for b in batches:
             out = []
             for data in kernels.utf8(b.column("text")):
-                at, v = hashed(data)
-                pattern = ",".join(map(str, votes(data or b"")))
+                stats = kernels.text_stats(data or b"")
+                at, v = hashed(data, stats)
+                pattern = ",".join(map(str, votes(data or b"", stats)))
                 out.append((pattern, weak[pattern], float(1 / (1 + np.exp(-w[at] @ v))) if len(at) else 0.0))
             cols = list(zip(*out)) if out else [()] * 3
             score = pa.array(cols[2], pa.float64())

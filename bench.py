@@ -1,4 +1,7 @@
-"""Seconds of the headline queries; prints one JSON line."""
+"""Seconds of the headline queries; prints one JSON line, and progress on stderr.
+
+BENCH_RUNS (3) sets the runs of each query, of which the mean is taken.
+"""
 
 import json
 import os
@@ -13,6 +16,7 @@ from pyspark.sql import SparkSession
 from stopseq.workloads import mining
 
 DIR, CPUS = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1"), os.environ.get("BENCH_CPUS", "8")
+RUNS = int(os.environ.get("BENCH_RUNS", "3"))
 KEYS = ("re1", "re2", "re3", "re4", "re5", "re6", "re7", "re7_orders", "ex6_parts", "q2", "q_region", "fig15_counts")
 
 
@@ -24,12 +28,13 @@ def main() -> None:
     queries["re1"](spark, DIR).write.format("noop").mode("overwrite").save()  # compiles and warms up
     for key in KEYS:
         runs = []
-        for _ in range(3):
+        for _ in range(RUNS):
             began = time.time()
             queries[key](spark, DIR).write.format("noop").mode("overwrite").save()
             runs.append(time.time() - began)
         seconds[key] = round(sum(runs) / len(runs), 3)
-    print(json.dumps({"metric": "mean of 3 runs, summed over queries", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": Path(DIR).name.removeprefix("sf")}))
+        print(key, seconds[key], file=sys.stderr, flush=True)
+    print(json.dumps({"metric": f"mean of {RUNS} runs, summed over queries", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": Path(DIR).name.removeprefix("sf")}))
 
 
 if __name__ == "__main__":

@@ -65,15 +65,16 @@ def components(links: DataFrame, scratch: Scratch, name: str) -> DataFrame:
     both = lambda e: e.select("u", "v").unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
     edges = links.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
     edges = scratch.save(edges, f"{name}-0")
-    before = None
-    for turn in range(1, 100):
+    state = lambda e: e.agg(F.count("*"), F.sum(F.xxhash64("u", "v") % 1000003), F.sum(F.xxhash64("v", "u") % 998244353)).first()
+    before = state(edges)
+    for turn in range(1, 100 if before[0] else 1):
         large = (_min_neighbours(both(edges)).where("v > u").select(F.col("v").alias("u"), F.col("low").alias("v"))
                  .where("u <> v").distinct())
         small = _min_neighbours(large)
         edges = scratch.save(
             small.select("u", F.col("low").alias("v")).unionByName(small.select(F.col("v").alias("u"), F.col("low").alias("v")))
             .where("u <> v").distinct(), f"{name}-{turn}")
-        now = edges.agg(F.count("*"), F.sum(F.xxhash64("u", "v") % 1000003), F.sum(F.xxhash64("v", "u") % 998244353)).first()
+        now = state(edges)
         if before == now:
             break
         before = now

@@ -226,7 +226,7 @@ _BLOCK_SCHEMA = pa.schema([("bucket", pa.int64()), ("band", pa.int32()), ("lo",
 
 
 def _linked(threshold):
-    """Links of a block pair, without those between components that it has joined already."""
+    """Pairs of components that a link of a block pair joins, without those that it has joined already."""
     def run(batches):
         for rows in _blocks(batches, [*_BLOCK_COLUMNS, "text"]):
             sets, root, out = [kernels.shingles(r[8].encode()) for r in rows], {}, []
@@ -241,7 +241,7 @@ def _linked(threshold):
                     x, y = find(rows[i][5]), find(rows[j][5])
                     if x != y and reaches(sets[i], sets[j], threshold):
                         root[max(x, y)] = min(x, y)
-                        out.append((rows[i][6], rows[j][6]))
+                        out.append((rows[i][5], rows[j][5]))
             yield pa.RecordBatch.from_arrays([pa.array([x[k] for x in out], pa.int64()) for k in (0, 1)], names=["a", "b"])
     return run
 
@@ -292,9 +292,11 @@ def classify(docs: DataFrame, threshold: tuple[int, int] = THRESHOLD) -> DataFra
 
     involved = scratch.save(by_block(dealt).mapInArrow(_involved(threshold), BLOCK_ROW), "involved")
     rest = by_block(involved.join(texts_of(involved, "rest"), "cls").select(*_BLOCK_COLUMNS, "text")).mapInArrow(_linked(threshold), "a long, b long")
-    comps = components(links.unionByName(scratch.save(rest, "rest-links")), scratch, "all-cc")
+    # Components are named by their smallest class, so joining them is a smaller graph of the same kind.
+    joined = components(scratch.save(rest, "rest-links"), scratch, "all-cc").select(F.col("id").alias("star"), F.col("component").alias("whole"))
 
-    named = first.join(comps.withColumnRenamed("id", "cls"), "cls", "left").select("set_key", F.coalesce("component", "cls").alias("component"), fresh_key("set_key").alias("k"))
+    named = first.join(comps.withColumnRenamed("id", "cls"), "cls", "left").select("set_key", F.coalesce("component", "cls").alias("star"))
+    named = named.join(joined, "star", "left").select("set_key", F.coalesce("whole", "star").alias("component"), fresh_key("set_key").alias("k"))
     out = signed.select("doc_id", "n_shingles", "set_key", fresh_key("set_key").alias("k")).join(named, ["set_key", "k"], "left")
     component = F.coalesce("component", "doc_id")
     out = scratch.save(out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(False)).alias("kept")), "result")

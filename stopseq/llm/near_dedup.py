@@ -1,13 +1,13 @@
 """MinHash near-duplicates with sequential Bayesian verification.
 
 A text's set is its distinct 5-word shingles; two texts are linked when
-intersection / union reaches `THRESHOLD`. Steps:
+intersection / union reaches `THRESHOLD` (the pipeline's stage: `STAGE_THRESHOLD`). Steps:
 
 1. One pass over whole texts: shingle count, 128-bit key of the set and a
    signature of `BANDS` * `ROWS` minima. Texts with equal sets become one class, so
    copies cost one row each and no pair.
 2. Banding puts classes into buckets. A pair at the threshold shares no bucket
-   with probability (1 - THRESHOLD^ROWS)^BANDS, about 7e-9 here.
+   with probability (1 - THRESHOLD^ROWS)^BANDS, about 7e-9 here and 3e-6 at `STAGE_THRESHOLD`.
 3. Each class is compared with the centre of each of its buckets, the member whose
    buckets are fullest (an original among its copies): at most
    `BANDS` pairs per class, however large the bucket. The comparison reads
@@ -42,6 +42,7 @@ from . import kernels
 from .common import DOC_COLUMNS, Scratch, components, fresh_key, table
 
 THRESHOLD = (85, 100)
+STAGE_THRESHOLD = (80, 100)
 BANDS, ROWS = 32, 5
 BATCH = 32
 MISS = 1e-6
@@ -310,5 +311,5 @@ def op4_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def keep_one(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: of each component the document with the smallest id; documents without an id have no name to link and stay."""
-    verdict = classify(docs).where("kept").select("doc_id").distinct()
+    verdict = classify(docs, STAGE_THRESHOLD).where("kept").select("doc_id").distinct()
     return docs.select(*DOC_COLUMNS).join(verdict, "doc_id", "left_semi").unionByName(docs.select(*DOC_COLUMNS).where("doc_id is null"))

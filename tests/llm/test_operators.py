@@ -57,6 +57,14 @@ def test_near_dedup_brute_force(spark):
         assert (got[i]["component_id"], got[i]["n_shingles"], got[i]["kept"]) == (find(i), len(sets[i]), find(i) == i)
 
 
+def test_stage_links_from_080(spark):
+    """54 of 66 shingles (0.818) are linked in the pipeline's stage, 53 of 67 (0.791) are not; op4 links neither."""
+    words = lambda tag, changed: " ".join([f"{tag}{k}" for k in range(64 - changed)] + [f"{tag}new{k}" for k in range(changed)])
+    d = docs(spark, [(1, words("a", 0), "s"), (2, words("a", 6), "s"), (3, words("b", 0), "s"), (4, words("b", 7), "s")])
+    assert sorted(r["doc_id"] for r in near_dedup.keep_one(spark, d, SF).collect()) == [1, 3, 4]
+    assert sorted(r["doc_id"] for r in near_dedup.classify(d).where("kept").collect()) == [1, 2, 3, 4]
+
+
 def test_bayes_bounds():
     """The tail is that of the posterior, and bounds rise with the number compared."""
     rule = near_dedup.least_matches(85, 100)

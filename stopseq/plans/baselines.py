@@ -15,33 +15,60 @@ from .compile import Bound, Catalog, bind, classes
 from .scan import scan
 
 
-def frequent_sequences(toi: DataFrame, percent: float, max_k: int, contiguous: bool = True) -> DataFrame:
-    """(ids, oids) of all sequences of up to max_k ids that reach the support by themselves.
+def frequent_sequences(toi: DataFrame, percent: float, max_k: int | None = None, contiguous: bool = True) -> DataFrame:
+    """(ids, oids) of all sequences of ids that reach the support by themselves, of up to max_k ids where it is given.
 
     A level keeps lists whose parts were frequent (anti-monotone), so each scan of the table only
-    counts lists over ids that can still matter.
+    counts lists over ids that can still matter. Levels go on until one is empty. With gaps, a list is kept by its
+    first end in each object, from which every longer list can go on.
     """
+    if not contiguous:
+        return _grow(toi, percent, support.objects(toi), max_k, gapped=True)
     scratch = Scratch(toi.sparkSession, "frequent")
     n = support.objects(toi)
-    out, prev = None, None
-    for k in range(1, max_k + 1):
-        if contiguous:
-            lists = contiguous_lists(toi, k).select("oid", "ids")
-        else:
-            lists = toi.select("oid", "pos", F.array("id").alias("ids"))
-            for _ in range(k - 1):
-                later = toi.select("oid", F.col("pos").alias("p2"), "id")
-                lists = lists.join(later, "oid").where("p2 > pos").select("oid", F.col("p2").alias("pos"), F.concat("ids", F.array("id")).alias("ids")).distinct()
-            lists = lists.select("oid", "ids")
+    out, prev, k = None, None, 1
+    while max_k is None or k <= max_k:
+        lists = contiguous_lists(toi, k).select("oid", "ids")
         if prev is not None:
-            for part in (F.slice("ids", 1, k - 1), F.slice("ids", 2, k - 1)):
-                lists = lists.withColumn("part", part).join(prev.select(F.col("ids").alias("part")), "part", "left_semi").drop("part")
-        level = support.per_pattern(lists).crossJoin(F.broadcast(n)).where(support.reached("oids", "n", percent)).drop("n")
-        prev = scratch.save(level, str(k))
+            lists = _parts_in(lists, prev, k)
+        prev = scratch.save(_frequent(lists, n, percent), str(k))
         out = prev if out is None else out.unionByName(prev)
+        if prev.isEmpty():
+            break
+        k += 1
     return out
 
 
+def _frequent(lists: DataFrame, n: DataFrame, percent: float) -> DataFrame:
+    return support.per_pattern(lists).crossJoin(F.broadcast(n)).where(support.reached("oids", "n", percent)).drop("n")
+
+
+def _parts_in(lists: DataFrame, prev: DataFrame, k: int) -> DataFrame:
+    """Lists of k ids whose first and last k - 1 are in prev."""
+    for part in (F.slice("ids", 1, k - 1), F.slice("ids", 2, k - 1)):
+        lists = lists.withColumn("part", part).join(prev.select(F.col("ids").alias("part")), "part", "left_semi").drop("part")
+    return lists
+
+
+def _grow(rows: DataFrame, percent: float, n: DataFrame, max_k: int | None = None, gapped: bool = False) -> DataFrame:
+    """(ids, oids) of frequent sequences, for any number of items per position: frequent lists joined to later items, or to those at the next position."""
+    scratch = Scratch(rows.sparkSession, "grow")
+    ends, out, k = rows.select("oid", "pos", F.array("id").alias("ids")), None, 1
+    later = rows.select("oid", F.col("pos").alias("p2"), "id")
+    while True:
+        if gapped:
+            ends = ends.groupBy("oid", "ids").agg(F.min("pos").alias("pos"))
+        ends = scratch.save(ends.select("oid", "pos", "ids"), f"lists{k}")
+        prev = scratch.save(_frequent(ends, n, percent), str(k))
+        out = prev if out is None else out.unionByName(prev)
+        if k == max_k or prev.isEmpty():
+            return out
+        k += 1
+        near = F.col("p2") > F.col("pos") if gapped else F.col("p2") == F.col("pos") + 1
+        ends = ends.join(prev.select("ids"), "ids", "left_semi").join(later, "oid").where(near).select("oid", F.col("p2").alias("pos"), F.concat("ids", F.array("id")).alias("ids"))
+        ends = _parts_in(ends, prev, k)
+
+
 def with_taxonomy(toi: DataFrame, closure: DataFrame) -> DataFrame:
     """Items joined by their ancestors at the same position."""
     up = toi.join(closure, toi["id"] == closure["member"]).select(*(c for c in toi.columns if c != "id"), F.col("ancestor").alias("id"))
@@ -56,6 +83,11 @@ def frequent_taxonomy_pairs(toi: DataFrame, closure: DataFrame, percent: float)
     return support.per_pattern(pairs).crossJoin(F.broadcast(support.objects(toi))).where(support.reached("oids", "n", percent)).drop("n")
 
 
+def frequent_taxonomy(toi: DataFrame, closure: DataFrame, percent: float) -> DataFrame:
+    """(ids, oids): adjacent sequences of any length over items and ancestors, each by its own support."""
+    return _grow(with_taxonomy(toi, closure).select("oid", "pos", "id"), percent, support.objects(toi))
+
+
 def post_filter(toi: DataFrame, cat: DataFrame, bound: Bound, percent: float, max_k: int) -> DataFrame:
     """Mine all frequent sequences first, then keep those that the expression accepts (no temporal conditions)."""
     from .compile import accepts
@@ -118,10 +150,10 @@ def id_regex_mine(toi: DataFrame, cat: DataFrame, text: str, percent: float, rel
     return out.join(hits.select("ids").distinct(), "ids", "left_semi")
 
 
-def prefix_growth(toi: DataFrame, percent: float, max_k: int) -> DataFrame:
-    """(pattern, oids) by the library's prefix-growth miner: gaps allowed, one item per element."""
+def prefix_growth(toi: DataFrame, percent: float, max_k: int | None = None) -> DataFrame:
+    """(pattern, oids) by the library's prefix-growth miner: gaps allowed, one item per element, of up to max_k items where it is given."""
     from pyspark.ml.fpm import PrefixSpan
 
     seqs = toi.groupBy("oid").agg(F.transform(F.array_sort(F.collect_list(F.struct("pos", "id"))), lambda x: F.array(x["id"])).alias("sequence"))
-    found = PrefixSpan(minSupport=percent / 100, maxPatternLength=max_k).findFrequentSequentialPatterns(seqs)
+    found = PrefixSpan(minSupport=percent / 100, maxPatternLength=max_k or 2**31 - 1).findFrequentSequentialPatterns(seqs)
     return found.select(F.array_join(F.flatten("sequence"), ">").alias("pattern"), F.col("freq").alias("oids"))

@@ -211,15 +211,16 @@ def cost_selfjoin(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame([(b[0], b[1], a[3] ** 2) for a, b in zip(r.levels, r.levels[1:])], "k int, populated long, square long")
 
 
-def base_frequent(spark: SparkSession, sf_dir: str, percent: float, max_k: int, contiguous: bool) -> DataFrame:
+def base_frequent(spark: SparkSession, sf_dir: str, percent: float, max_k: int | None, contiguous: bool) -> DataFrame:
     out = baselines.frequent_sequences(tables.place17(spark, sf_dir), percent, max_k, contiguous)
     return out.select(F.array_join("ids", ">").alias("pattern"), "oids")
 
 
-def base_taxonomy(spark: SparkSession, sf_dir: str) -> DataFrame:
+def base_taxonomy(spark: SparkSession, sf_dir: str, pairs: bool) -> DataFrame:
     cat = tables.place17_categories(spark)
     closure = cat.select(F.col("id").alias("member"), F.explode(F.array("categoryName", "family")).alias("ancestor"))
-    out = baselines.frequent_taxonomy_pairs(tables.place17(spark, sf_dir).select("oid", "pos", "id"), closure, 90)
+    mine = baselines.frequent_taxonomy_pairs if pairs else baselines.frequent_taxonomy
+    out = mine(tables.place17(spark, sf_dir).select("oid", "pos", "id"), closure, 90)
     return out.select(F.array_join("ids", ">").alias("pattern"), "oids")
 
 
@@ -245,8 +246,8 @@ def base_enumerated(spark: SparkSession, sf_dir: str) -> DataFrame:
     return support.answer(scan(toi, cat, bind(text, Catalog(()))), toi)
 
 
-def base_prefixspan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return baselines.prefix_growth(tables.place17(spark, sf_dir), 99, 2)
+def base_prefixspan(spark: SparkSession, sf_dir: str, max_k: int | None) -> DataFrame:
+    return baselines.prefix_growth(tables.place17(spark, sf_dir), 99, max_k)
 
 
 _N = "(select count(distinct oid) from it)"
@@ -255,6 +256,15 @@ select ids pattern, count(distinct oid)::bigint oids from m group by ids having
 _PAIRS = f"{P17}, m as (select oid, id ids from it union all select a.oid, a.id || '>' || b.id from it a join it b on a.oid = b.oid and b.pos = a.pos + 1)"
 
 
+def grown(items: str, reached: str, gapped: bool = False, base: str = P17) -> str:
+    """Frequent sequences of any length: each level joins the level before, with the first end of a list in each object where gaps are allowed."""
+    end, by = ("min(pos)", "group by oid, ids") if gapped else ("pos", "group by oid, ids, pos")
+    keep = f"qualify count(distinct oid) over (partition by ids) * {reached}"
+    return f"""{base}, u as ({items}), g as (select oid, {end} pos, id ids from u {by.replace('ids', 'id')} {keep.replace('ids', 'id')}
+ union all select oid, {end} pos, ids from (select g.oid, b.pos, g.ids || '>' || b.id ids from g join u b on b.oid = g.oid and b.pos {'> g.pos' if gapped else '= g.pos + 1'}) {by} {keep})
+select ids pattern, count(distinct oid)::bigint oids from g group by ids"""
+
+
 def queries() -> dict:
     out = {key: partial(patterns, key=key) for key in EXPRESSIONS}
     out |= {"q2": q2, "q_region": q_region, "fig15_counts": partial(_fig15), "levels_re1": partial(levels, key="re1"), "levels_re2": partial(levels, key="re2"), "levels_re4_legal": partial(levels, key="re4", variant="legal_early")}
@@ -266,8 +276,10 @@ def queries() -> dict:
         "support_expression": _support_expression, "support_sequence": partial(patterns, key="re3", percent=40, scope="sequence"), "support_binding": support_binding,
         "support_approx": _support_approx, "support_sampled": _support_sampled, "support_taxonomy_pair": _taxonomy_pair,
         "future_star": future_star, "future_span": future_span, "cost_klists": cost_klists, "cost_paths": cost_paths, "cost_selfjoin": cost_selfjoin, "signature_classes": _classes,
-        "base_frequent_contiguous": partial(base_frequent, percent=50, max_k=2, contiguous=True), "base_frequent_gapped_2": partial(base_frequent, percent=99, max_k=2, contiguous=False),
-        "base_frequent_taxonomy": base_taxonomy, "base_postfilter": base_postfilter, "base_enumerated": base_enumerated, "base_prefixspan": base_prefixspan,
+        "base_frequent_contiguous_2": partial(base_frequent, percent=50, max_k=2, contiguous=True), "base_frequent_contiguous_all": partial(base_frequent, percent=50, max_k=None, contiguous=True),
+        "base_frequent_gapped_2": partial(base_frequent, percent=99, max_k=2, contiguous=False), "base_frequent_gapped_all": partial(base_frequent, percent=99, max_k=None, contiguous=False),
+        "base_frequent_taxonomy_pairs": partial(base_taxonomy, pairs=True), "base_frequent_taxonomy_all": partial(base_taxonomy, pairs=False), "base_postfilter": base_postfilter, "base_enumerated": base_enumerated,
+        "base_prefixspan_2": partial(base_prefixspan, max_k=2), "base_prefixspan_all": partial(base_prefixspan, max_k=None),
     }
     return out | {f"base_idregex_{r}": partial(base_idregex, relax=r) for r in ("naive", "legal", "wrt", "valid")}
 
@@ -328,9 +340,12 @@ def oracle_sql() -> dict[str, str]:
         "future_star": answer_sql(fixed(2, "b.grade > a.grade")), "future_span": answer_sql(fixed(3, f"{SAME.format('c')} and {MIDDLE} and date_diff('second', a.ts, c.ts) < 432000")),
         "cost_klists": f"{P17}, p as (select oid, count(*) c from it group by oid) select k::int k, sum(greatest(c - k + 1, 0))::bigint bound, sum(greatest(c - k + 1, 0))::bigint actual from p, range(1, 6) r(k) group by k",
         "signature_classes": f"{P17} select string_agg(id, ',' order by id) ids, count(*)::int n from cat group by tier, topic = 'north', case when id in ('P0', 'S0') then id end",
-        "base_frequent_contiguous": f"{_PAIRS} select ids pattern, count(distinct oid)::bigint oids from m group by ids having count(distinct oid) * 2 >= {_N}",
-        "base_frequent_gapped_2": _GAPPED, "base_prefixspan": _GAPPED,
-        "base_frequent_taxonomy": f"""{P17}, u as (select oid, pos, unnest([id, categoryName, family]) id from it), m as (select a.oid, a.id || '>' || b.id ids from u a join u b on a.oid = b.oid and b.pos = a.pos + 1)
+        "base_frequent_contiguous_2": f"{_PAIRS} select ids pattern, count(distinct oid)::bigint oids from m group by ids having count(distinct oid) * 2 >= {_N}",
+        "base_frequent_gapped_2": _GAPPED, "base_prefixspan_2": _GAPPED,
+        "base_frequent_contiguous_all": grown("select oid, pos, id from it", f"2 >= {_N}"),
+        **dict.fromkeys(("base_frequent_gapped_all", "base_prefixspan_all"), grown("select oid, pos, id from it", f"100 >= 99 * {_N}", gapped=True)),
+        "base_frequent_taxonomy_all": grown("select oid, pos, unnest([id, categoryName, family]) id from it", f"100 >= 90 * {_N}"),
+        "base_frequent_taxonomy_pairs": f"""{P17}, u as (select oid, pos, unnest([id, categoryName, family]) id from it), m as (select a.oid, a.id || '>' || b.id ids from u a join u b on a.oid = b.oid and b.pos = a.pos + 1)
 select ids pattern, count(distinct oid)::bigint oids from m group by ids having count(distinct oid) * 100 >= 90 * {_N}""",
         "base_postfilter": f"{EXPRESSIONS['re1'][2]} select ids pattern, count(distinct oid)::bigint oids from m group by ids having count(distinct oid) * 2 >= {_N}",
         "base_enumerated": out["q3"],

@@ -1,9 +1,11 @@
 """Worked example: seven places, two objects, six and four stops."""
 
+from itertools import combinations, product
+
 import pytest
 from pyspark.sql import functions as F
 
-from stopseq.plans import miner, support
+from stopseq.plans import baselines, miner, support
 from stopseq.plans.compile import Catalog, bind, signature_classes
 from stopseq.plans.scan import scan
 from stopseq.workloads import mining
@@ -71,6 +73,25 @@ def test_classes(city):
     assert signature_classes(city[1], bind(PRICE, CATALOG)).count() == 6  # the two hotels can't be told apart
 
 
+def test_frequent_sequences_of_every_length(spark):
+    """Brute force over two objects that share A>B>C>D in a row, and A>B>C>D>E with gaps."""
+    words = {1: "ABCDXE", 2: "YABCDE", 3: "ZZ"}
+    toi = spark.createDataFrame([(o, k, c) for o, w in words.items() for k, c in enumerate(w)], "oid long, pos int, id string")
+    closure = spark.createDataFrame([(c, "vowel" if c in "AE" else "other") for c in "ABCDEXYZ"], "member string, ancestor string")
+
+    def frequent(pick, up=lambda c: (c,)):
+        per = [{s for n in range(1, 7) for at in combinations(range(len(w)), n) if pick(at) for s in product(*(up(w[k]) for k in at))} for w in words.values()]
+        return {">".join(s): sum(s in p for p in per) for s in set().union(*per) if sum(s in p for p in per) >= 2}
+
+    got = lambda df: {">".join(r["ids"]): r["oids"] for r in df.collect()}
+    row = lambda at: at[-1] - at[0] == len(at) - 1
+    assert got(baselines.frequent_sequences(toi, 60)) == frequent(row) and "A>B>C>D" in frequent(row)
+    gaps = frequent(lambda at: True)
+    assert got(baselines.frequent_sequences(toi, 60, contiguous=False)) == gaps and "A>B>C>D>E" in gaps
+    assert {r["pattern"]: r["oids"] for r in baselines.prefix_growth(toi, 60).collect()} == gaps
+    assert got(baselines.frequent_taxonomy(toi, closure, 60)) == frequent(row, lambda c: (c, "vowel" if c in "AE" else "other"))
+
+
 def test_place17_counts(spark):
     expect = {"re1": (32, 15), "re2": (112, 15), "re3": (34, 15), "re4": (8, 6), "re5": (0, 0), "re6": (2, 3), "re7": (11, 8)}
     for key, want in expect.items():

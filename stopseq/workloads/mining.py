@@ -205,9 +205,9 @@ def cost_paths(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def cost_selfjoin(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(k, populated, square): re2 under legal-early, population against the square of the previous survivors."""
+    """(k, populated, square): re2 under legal-early, population against the square of the previous survivors, for every level up to the last, which is empty."""
     toi, cat, catalog = load(spark, sf_dir, "place17")
-    r = miner.mine(toi, cat, bind(EXPRESSIONS["re2"][1], catalog), "legal_early", max_k=4)
+    r = miner.mine(toi, cat, bind(EXPRESSIONS["re2"][1], catalog), "legal_early")
     return spark.createDataFrame([(b[0], b[1], a[3] ** 2) for a, b in zip(r.levels, r.levels[1:])], "k int, populated long, square long")
 
 

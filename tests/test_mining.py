@@ -103,3 +103,13 @@ def test_level_anchor(spark):
     """First two levels under suffix-closed pruning with early variables: 17-11-11 and 187-73."""
     rows = {r["k"]: r for r in mining.levels(spark, SF, "re1").collect()}
     assert tuple(rows[1])[1:] == (17, 11, 11) and tuple(rows[2])[1:3] == (187, 73)
+
+
+def test_selfjoin_covers_every_level(spark, monkeypatch):
+    """The rows go on to the level that the miner leaves empty."""
+    runs, mine = [], miner.mine
+    monkeypatch.setattr(miner, "mine", lambda *a, **b: runs.append(mine(*a, **b)) or runs[-1])
+    rows = [tuple(r) for r in mining.cost_selfjoin(spark, SF).orderBy("k").collect()]
+    levels = runs[0].levels
+    assert levels[-1][3] == 0 and [r[0] for r in rows] == list(range(2, levels[-1][0] + 1)) and len(rows) > 3
+    assert all(populated <= square for _, populated, square in rows)

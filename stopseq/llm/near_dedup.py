@@ -310,6 +310,12 @@ def op4_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def keep_one(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: of each component the document with the smallest id; documents without an id have no name to link and stay."""
-    verdict = classify(docs, STAGE_THRESHOLD).where("kept").select("doc_id").distinct()
-    return docs.select(*DOC_COLUMNS).join(verdict, "doc_id", "left_semi").unionByName(docs.select(*DOC_COLUMNS).where("doc_id is null"))
+    """Pipeline stage: of each component one row, that with the smallest id; rows without an id come last.
+
+    Rows are linked by a key of their own, so that repeated and missing ids leave no copies.
+    """
+    rows = Scratch(spark, "keep").save(docs.select(*DOC_COLUMNS, F.monotonically_increasing_id().alias("row")), "rows")
+    verdict = classify(rows.select(F.col("row").alias("doc_id"), "text"), STAGE_THRESHOLD).select(F.col("doc_id").alias("row"), "component_id")
+    order = F.struct(F.col("doc_id").isNull().alias("unnamed"), "doc_id", "row")
+    first = verdict.join(rows.select("doc_id", "row"), "row").groupBy("component_id").agg(F.min(order).alias("x")).select("x.row")
+    return rows.join(first, "row", "left_semi").select(*DOC_COLUMNS)

@@ -65,6 +65,14 @@ def test_stage_links_from_080(spark):
     assert sorted(r["doc_id"] for r in near_dedup.classify(d).where("kept").collect()) == [1, 2, 3, 4]
 
 
+def test_stage_keeps_one_row_of_each_group(spark):
+    """Repeated and missing ids leave no copies; the smallest id stays, and rows without words stay alone."""
+    text = lambda tag: " ".join(f"{tag}{k}" for k in range(30))
+    rows = [(9, text("a"), "s"), (2, text("a"), "s"), (2, text("a"), "s"), (None, text("a"), "s"), (2, text("b"), "s"), (None, text("c"), "s"), (None, text("c"), "s"), (None, text("d"), "s"), (5, "", "s"), (6, None, "s")]
+    got = [(r["doc_id"], r["text"]) for r in near_dedup.keep_one(spark, docs(spark, rows), SF).collect()]
+    assert sorted(got, key=repr) == sorted([(2, text("a")), (2, text("b")), (None, text("c")), (None, text("d")), (5, ""), (6, None)], key=repr)
+
+
 def test_bayes_bounds():
     """The tail is that of the posterior, and bounds rise with the number compared."""
     rule = near_dedup.least_matches(85, 100)

@@ -12,6 +12,7 @@ from stopseq import _tokenizer_assets
 import pytest
 from pyspark.sql import functions as F
 
+from stopseq.llm.common import Scratch
 from stopseq.llm import bpe, embedding_dedup, html_extract, line_dedup, near_dedup, packing, quality_classifier, quality_rules, secret_scan, warc
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
@@ -184,18 +185,45 @@ def test_warc(spark):
     big = "<p>é" + "x" * 200
     rows = [(3, "u", big), (1, None, big), (2, "a b", "small"), (4, "v", "small"), (5, "w", None), (1, None, big), (6, "z", "\r\n\r\nWARC/1.1\r\n" * 20)]
     pages = spark.createDataFrame(rows, "page_id long, url string, html string").withColumn("digest", F.lit("x"))
-    clean = warc.normalised(warc.write(pages)).cache()
+    clean = warc.normalised(warc.write(pages, Scratch(spark, "t"))).cache()
     got = sorted((r["page_id"], r["record_type"], r["refers_to"], r["payload_bytes"], r["payload_digest"]) for r in warc.read(clean).collect())
     size = lambda t: len((t or "").encode())
     digest = lambda t: hashlib.sha256((t or "").encode()).hexdigest()
     assert got == sorted((i, "revisit" if i == 3 else "response", 1 if i == 3 else None, size(t), digest(t)) for i, _, t in rows)
     assert {bytes(r["payload"] or b"") for r in warc.read(clean).collect()} == {(t or "").encode() for _, _, t in rows if t} | {b""}
-    assert warc.read(warc.normalised(warc.write(pages.where("page_id = 77")))).count() == 0
+    assert warc.read(warc.normalised(warc.write(pages.where("page_id = 77"), Scratch(spark, "t")))).count() == 0
     one = clean.first()
     content, index = warc.normalise(bytes(one["content"]))  # already normal: stays so
     assert content == bytes(one["content"]) and len(index) == len(one["sidecar"])
 
 
+def test_warc_hot_payload(spark):
+    """One payload on a third of the pages; broadcast, joined and common digests give the same rows."""
+    rows = [(i, f"u{i}", "h" * 5000 if i % 3 == 0 else f"{i % 400:05d}" * 30) for i in range(6000)]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string").repartition(16)
+    want, first = [], {}
+    for i, _, t in rows:
+        first.setdefault(t, i)
+        want.append((i, len(t), hashlib.sha256(t.encode()).hexdigest(), "response" if first[t] == i else "revisit", None if first[t] == i else first[t]))
+    for most, hot in ((1000, 1000), (1, 1000), (1, 10**9)):
+        scratch = Scratch(spark, "t")
+        clean = warc.normalised(scratch.save(warc.write(pages, scratch, most, hot), "x"))
+        assert sorted(map(tuple, warc.read(clean, ("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")).collect())) == want
+
+
+def test_warc_streams():
+    """One stream, one member per record, and members cut anywhere give the same records, whatever the step."""
+    r = random.Random(4)
+    data = [warc.record(i, "u", bytes(r.randrange(256) for _ in range(r.choice((0, 5, 3000)))) * r.choice((1, 40)), "d", None) for i in range(60)]
+    whole, z = b"".join(data), lambda x: (lambda c: c.compress(x) + c.flush())(zlib.compressobj(1, wbits=31))
+    cuts = sorted(r.sample(range(len(whole)), 7))
+    for stream in (z(whole), b"".join(map(z, data)), b"".join(z(whole[a:b]) for a, b in zip([0, *cuts], [*cuts, len(whole)]))):
+        for step in (1, 100, 1 << 16):
+            assert list(warc.records_in(stream, step)) == data
+    with pytest.raises(ValueError):
+        list(warc.records_in(z(whole[:-9])))
+
+
 def test_embeddings(spark):
     r = np.random.default_rng(0)
     base = r.standard_normal((12, 32))

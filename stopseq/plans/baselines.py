@@ -94,7 +94,7 @@ def post_filter(toi: DataFrame, cat: DataFrame, bound: Bound, percent: float, ma
 
     side = classes(cat, bound)
     found = frequent_sequences(toi, percent, max_k)
-    items = found.select("ids", "oids", F.posexplode("ids").alias("at", "id")).join(side, "id")
+    items = found.select("ids", "oids", F.posexplode("ids").alias("at", "id")).join(side, "id", "left").withColumn("mask", F.coalesce("mask", F.lit(0).cast("long")))
     seqs = items.groupBy("ids", "oids").agg(F.array_sort(F.collect_list(F.struct("at", "id", "mask", "vals"))).alias("seq"))
     return seqs.where(accepts(bound, bound.automaton, F.col("seq"), category_only=True)).select("ids", "oids")
 
@@ -121,33 +121,40 @@ def expand_to_ids(text: str, cat: DataFrame, catalog: Catalog, most: int = 1000)
     return show(spell(parse(text)))
 
 
-def id_regex_mine(toi: DataFrame, cat: DataFrame, text: str, percent: float, relax: str = "legal", max_k: int = 20) -> DataFrame:
-    """(ids, oids) by an id expression whose levels keep only lists that reach the support by themselves."""
+def id_regex_mine(toi: DataFrame, cat: DataFrame, text: str, percent: float, relax: str = "legal") -> tuple[DataFrame, DataFrame]:
+    """(found, kept): (ids, oids) by an id expression whose levels keep only lists that reach the support by themselves, and all lists kept on the way.
+
+    legal, wrt and naive drop a list if a part of it that satisfies the relaxed expression was dropped; valid keeps
+    words of the expression only, so its levels may be empty in between. Levels go on until no object has a list that may still grow.
+    """
     bound = bind(text, Catalog(()))
-    auto = bound.automaton.relax(relax)
+    auto, longest = bound.automaton.relax(relax), bound.automaton.lengths()[1]
     scratch = Scratch(toi.sparkSession, "idregex")
     from .compile import FULL, accepts
 
     side = classes(cat.select("id"), bound)
-    rows = toi.join(side, "id").select("oid", "pos", "id", F.struct("id", "mask", "vals").alias("it"))
+    rows = toi.join(side, "id", "left").select("oid", "pos", "id", F.struct("id", F.coalesce("mask", F.lit(0).cast("long")).alias("mask"), "vals").alias("it"))
     n = support.objects(toi)
+    grows = bound.automaton.relax("prefix") if relax == "valid" else auto
     out, prev, k = None, None, 1
-    longest = bound.automaton.lengths()[1]
-    while k <= min(max_k, longest or max_k):
+    while True:
         lists = contiguous_lists(rows, k, "it")
-        if prev is not None:
+        if prev is not None and relax != "valid":
             part = F.slice("ids", 2, k - 1) if relax == "wrt" else F.slice("ids", 1, k - 1)
-            if relax != "valid":
-                lists = lists.withColumn("part", part).join(prev.select(F.col("ids").alias("part")), "part", "left_semi").drop("part")
-        lists = lists.where(accepts(bound, auto, F.col("it_list"), FULL, category_only=True))
-        level = support.per_pattern(lists.select("oid", "ids")).crossJoin(F.broadcast(n)).where(support.reached("oids", "n", percent)).drop("n")
+            lists = lists.withColumn("part", part).join(prev.select(F.col("ids").alias("part")), "part", "left_semi").drop("part")
+        lists = lists.where(accepts(bound, grows, F.col("it_list"), FULL, category_only=True))
+        if relax == "valid":
+            lists = scratch.save(lists, f"lists{k}")
+        words = lists.where(accepts(bound, auto, F.col("it_list"), FULL, category_only=True)) if relax == "valid" else lists
+        level = support.per_pattern(words.select("oid", "ids")).crossJoin(F.broadcast(n)).where(support.reached("oids", "n", percent)).drop("n")
         prev = scratch.save(level, str(k))
         out = prev if out is None else out.unionByName(prev)
-        if relax != "valid" and prev.isEmpty():
+        # Naive lists of any length pass the automaton; words longer than the longest can't be accepted.
+        if (lists if relax == "valid" else prev).isEmpty() or k == longest:
             break
         k += 1
     hits = scan(toi.select("oid", "pos", "ts", "tf", "id"), cat.select("id"), bind(text, Catalog(())))
-    return out.join(hits.select("ids").distinct(), "ids", "left_semi")
+    return out.join(hits.select("ids").distinct(), "ids", "left_semi"), out
 
 
 def prefix_growth(toi: DataFrame, percent: float, max_k: int | None = None) -> DataFrame:

@@ -27,6 +27,7 @@ TEMPORAL: dict[str, Callable[[], Column]] = {
     "ts_date": lambda: F.to_date("ts"), "tf_date": lambda: F.to_date("tf"),
     "ts_time": lambda: F.col("ts"), "tf_time": lambda: F.col("tf"),
 }
+#: Open partial matches that one item may leave in an object; more raise an error, since arrays are scanned whole.
 MOST_LIVE = 10_000
 
 
@@ -37,6 +38,7 @@ class Catalog:
     attributes: tuple[str, ...]
     items: tuple[str, ...] = ()  # further attributes held by the table of items
     functions: Functions = field(default_factory=Functions, compare=False)
+    itemsets: bool = False  # several items of an object may share a position
 
     def known(self, name: str) -> str:
         for a in ("id", *self.attributes, *self.items, *TEMPORAL):
@@ -155,12 +157,13 @@ def items(toi: DataFrame, cat: DataFrame, bound: Bound) -> DataFrame:
     """(oid, pos, ts, tf, id, mask, tmask, vals): the table of items with all conditions evaluated.
 
     The category side is evaluated on its own table and joined by id; Catalyst
-    broadcasts it where its size allows.
+    broadcasts it where its size allows. An item whose id is null or has no category meets no
+    condition, not even the empty one, but stays, for it parts the items around it.
     """
-    side = classes(cat, bound).withColumnRenamed("vals", "cat_vals")
-    both = toi.select("oid", "pos", "ts", "tf", "id", bound.mask(True).alias("tmask"), bound.value_array(True).alias("own_vals")).join(side, "id")
-    vals = F.zip_with("cat_vals", "own_vals", lambda a, b: F.coalesce(a, b)) if bound.values else F.col("cat_vals")
-    return both.select("oid", "pos", "ts", "tf", "id", "mask", "tmask", vals.alias("vals"))
+    side = classes(cat, bound).select("id", F.col("mask").alias("cat_mask"), F.col("vals").alias("cat_vals"))
+    both = toi.select("oid", "pos", "ts", "tf", "id", bound.mask(True).alias("tmask"), bound.value_array(True).alias("own_vals")).join(side, "id", "left")
+    vals = F.zip_with("cat_vals", "own_vals", lambda a, b: F.coalesce(a, b)) if bound.values else F.col("own_vals")
+    return both.select("oid", "pos", "ts", "tf", "id", F.coalesce("cat_mask", F.lit(0).cast("long")).alias("mask"), "tmask", vals.alias("vals"))
 
 
 def live_type(bound: Bound, extra: str = "") -> str:

@@ -2,8 +2,13 @@
 
 A candidate is a list of ids with its live set, the automaton's states (and bindings) that
 it leads to, or, where words grow on the left, from which it leads to a final state. So each level
-steps every candidate by one item only. Levels are written to the shared folder,
+steps every candidate by one item only. The table's lists grow with the candidates: the lists of a level are
+those of the level before, with one more item, that are candidates still, so
+the table shrinks from level to level and is never sorted. Levels are written to the shared folder,
 which bounds lineage; the driver sees one row of counts per level.
+
+Any number of items may share a position: a list takes one of them from each.
+Items of unknown ids are in no list and part those around them.
 """
 
 from __future__ import annotations
@@ -23,10 +28,15 @@ VARIANTS = {
     "legal_early": ("legal", EvalPolicy(cat_var="early"), "self_join"), "legal_postponed": ("legal", EvalPolicy(cat_var="late"), "self_join"),
     "wrt_early": ("wrt", EvalPolicy(cat_var="early"), "extend"), "wrt_postponed": ("wrt", EvalPolicy(cat_var="late"), "extend"),
     "valid": ("valid", EvalPolicy(cat_var="early"), "extend"), "naive": ("naive", EvalPolicy(cat_var="late_all"), "self_join"),
+    "legal_extended": ("legal", EvalPolicy(cat_var="early"), "extend"),
     "all_late": ("legal", EvalPolicy("late", "late_all", "late"), "self_join"), "temporal_early": ("legal", FULL, "self_join"),
 }
 
 
+#: Ids up to which a category table is broadcast to extend candidates; also candidates up to which they are broadcast to the lists.
+MOST_IDS = 100_000
+
+
 @dataclass
 class MineResult:
     found: DataFrame  # ids, with oids that support them
@@ -44,12 +54,12 @@ def populate_first(cat: DataFrame) -> DataFrame:
     return cat.select(F.array(F.struct("id", "mask", "vals")).alias("seq"))
 
 
-def populate_join(prev: DataFrame, cat: DataFrame, k: int) -> DataFrame:
-    """Pairs of candidates that overlap in all but their ends; keeps the left one's live set."""
+def populate_join(prev: DataFrame, k: int) -> DataFrame:
+    """Pairs of candidates that overlap in all but their ends; keeps the left one's live set. At k = 2 nothing overlaps: all pairs of the ids left."""
     right = prev.select(F.slice("seq", 1, k - 2).getField("id").alias("middle"), F.element_at("seq", -1).alias("more"))
     left = prev.select("seq", "live", F.slice("seq", 2, k - 2).getField("id").alias("middle"))
     if k == 2:
-        return left.drop("middle").crossJoin(right.select("more")).select(F.concat("seq", F.array("more")).alias("seq"), "live", "more")
+        return left.drop("middle").crossJoin(F.broadcast(right.select("more"))).select(F.concat("seq", F.array("more")).alias("seq"), "live", "more")
     return left.join(right, "middle").select(F.concat("seq", F.array("more")).alias("seq"), "live", "more")
 
 
@@ -60,89 +70,108 @@ def populate_extend(prev: DataFrame, cat: DataFrame, left: bool) -> DataFrame:
     return prev.crossJoin(F.broadcast(more)).select(seq.alias("seq"), "live", "more")
 
 
-def apriori_prune(cands: DataFrame, prev: DataFrame, k: int) -> DataFrame:
-    """Candidates whose contiguous parts of length k - 1 are all in prev (for anti-monotone supports)."""
-    known = prev.select(F.transform("seq", lambda x: x["id"]).alias("part"))
-    parts = cands.select("seq", F.explode(F.array(F.slice("seq", 1, k - 1).getField("id"), F.slice("seq", 2, k - 1).getField("id"))).alias("part"))
-    lost = parts.join(known, "part", "left_anti").select("seq").distinct()
-    return cands.join(lost, "seq", "left_anti")
+def part_prune(cands: DataFrame, prev: DataFrame, bound: Bound, auto, policy: EvalPolicy, left: bool) -> DataFrame:
+    """Candidates without those whose other part of length k - 1, the one that they weren't grown from, satisfies the relaxed constraint and yet is in no object."""
+    part = F.slice("seq", 1, F.size("seq") - 1) if left else F.slice("seq", 2, F.size("seq") - 1)
+    cands = cands.withColumn("part", F.transform(part, lambda x: x["id"])).withColumn("holds", accepts(bound, auto, part, policy, category_only=True))
+    known = prev.select(F.transform("seq", lambda x: x["id"]).alias("part"), F.lit(True).alias("known"))
+    return cands.join(known, "part", "left").where("not holds or known").drop("part", "holds", "known")
+
+
+def _longer(lists: DataFrame, rows: DataFrame, left: bool) -> DataFrame:
+    """(oid, first, last, ids, names, seq): lists with one more item, at the position before or after them."""
+    more = rows.select(F.col("oid").alias("_oid"), F.col("pos").alias("_pos"), F.col("id").alias("_id"), F.col("name").alias("_name"), F.struct("id", "mask", "tmask", "vals").alias("_item"))
+    near = F.col("_pos") == (F.col("first") - 1 if left else F.col("last") + 1)
+    grown = lists.join(more, (F.col("oid") == F.col("_oid")) & near)
+    both = lambda one, many: F.concat(F.array(one), many) if left else F.concat(many, F.array(one))
+    return grown.select("oid", F.col("_pos").alias("first") if left else "first", "last" if left else F.col("_pos").alias("last"), both("_id", "ids").alias("ids"), both("_name", "names").alias("names"), both("_item", "seq").alias("seq"))
 
 
-def mine(toi: DataFrame, cat: DataFrame, bound: Bound, variant: str = "legal_postponed", percent: float = 0, max_k: int = 1000, support_stop: bool = False) -> MineResult:
-    """Mine toi (one item per position). variant names a relaxation, a policy and a generator."""
+def _among(lists: DataFrame, cands: DataFrame, n: int) -> DataFrame:
+    """Lists whose ids are a candidate's; few candidates are broadcast, since a few lists may be most of the table."""
+    ids = cands.select("ids")
+    return lists.join(F.broadcast(ids) if n <= MOST_IDS else ids, "ids", "left_semi")
+
+
+def mine(toi: DataFrame, cat: DataFrame, bound: Bound, variant: str = "legal_postponed", percent: float = 0, support_stop: bool = False, shrink: bool = False, prune_parts: bool = False) -> MineResult:
+    """Mine toi. variant names a relaxation, a policy and a generator.
+
+    support_stop ends as soon as the answer must be none: an accepted list is known already, or is longer
+    than this level and so holds a list of it, in any object that supports the expression.
+    shrink mines ids that no condition tells apart as one. prune_parts also drops candidates
+    by the part that they weren't grown from.
+    """
     how, policy, generator = VARIANTS[variant]
     scratch = Scratch(toi.sparkSession, "mine")
-    side = classes(cat, bound).cache()
-    if generator == "extend" and side.count() > 100_000:
-        raise ValueError("extension by ids is for small category tables; use a legal variant")
-    rows = scratch.save(items(toi, cat, bound), "items")
+    side = classes(cat, bound)
+    if shrink:
+        same = side.groupBy("mask", "vals").agg(F.min("id").alias("id"), F.collect_list("id").alias("members"))
+        side, member = same.select("id", "mask", "vals"), same.select(F.explode("members").alias("_member"), F.col("id").alias("_class"))
+    side = scratch.save(side, "side")
+    if generator == "extend" and side.count() > MOST_IDS:
+        raise ValueError("extension by ids is for small category tables; use a legal variant that joins")
+    rows = items(toi, cat, bound).withColumn("name", F.col("id"))
+    if shrink:
+        rows = rows.join(member, rows["id"] == member["_member"], "left").withColumn("id", F.col("_class")).drop("_member", "_class")
+    rows = scratch.save(rows.select("oid", "pos", "id", "name", "mask", "tmask", "vals").distinct(), "items")
     auto = bound.automaton.relax(how)
     backward = how == "wrt"
     begins, ends = (auto.finals, auto.starts) if backward else (auto.starts, auto.finals)
     n = rows.agg(F.count_distinct("oid")).first()[0]
     longest = bound.automaton.lengths()[1]
-    levels, accepted, prev = [], [], None
+    whole = "legal" if how == "naive" else "prefix" if how == "valid" else how
+    reached = lambda lists: lists.where(accepts(bound, bound.automaton, F.col("seq"))).select("oid", F.col("names").alias("ids")).distinct()
+    levels, hits, held, prev, lists = [], None, None, None, None
     k = 1
-    while k <= max_k:
+    while True:
         began = time.time()
         if k == 1:
             cands = populate_first(side).withColumn("live", begin(bound, begins)).withColumn("more", F.element_at("seq", 1))
         elif generator == "self_join":
-            cands = populate_join(prev, side, k)
+            if k == 2 and left > MOST_IDS:
+                raise ValueError(f"over {MOST_IDS} ids go on, and their pairs are too many to list: use a single-pass engine")
+            cands = populate_join(prev, k)
         else:
             cands = populate_extend(prev, side, backward)
         stepped = scratch.save(cands.withColumn("live", step(bound, auto, F.col("live"), F.col("more"), policy, backward, True)).drop("more"), f"a{k}")
-        # Candidates that some object has as a contiguous list.
-        windows = lists(rows, k)
-        have = windows.select("ids").distinct() if policy.temporal != "early" else windows.where(accepts(bound, bound.automaton.relax("legal" if how == "naive" else "prefix" if how == "valid" else how), F.col("seq"), policy)).select("ids").distinct()
-        kept = stepped.where(F.size("live") > 0).withColumn("ids", F.transform("seq", lambda x: x["id"])).join(have, "ids", "left_semi")
-        kept = scratch.save(kept, f"t{k}")
+        alive = stepped.where(F.size("live") > 0)
+        if prune_parts and k > 1:
+            alive = part_prune(alive, prev, bound, bound.automaton.relax(whole) if how == "naive" else auto, policy, backward)
+            alive = scratch.save(alive, f"b{k}")
+        alive = alive.withColumn("ids", F.transform("seq", lambda x: x["id"]))
         # Valid goes on from prefixes and counts those that end in a final state.
         ended = F.exists("live", lambda e: e["state"].isin(*sorted(ends))) if how == "valid" else F.size("live") > 0
-        c = (*stepped.agg(F.count("*"), F.count_if(ended)).first(), *kept.agg(F.count_if(ended), F.count("*")).first())
-        level = lambda df: df.where(ended) if how == "valid" else df
-        accepted.append(level(kept).select("ids", "seq"))
-        levels.append((k, *c[:3], time.time() - began))
+        after, many = alive.agg(F.count_if(ended), F.count("*")).first()
+        populated = stepped.count()
+        if k == 1:
+            lists = rows.select("oid", F.col("pos").alias("first"), F.col("pos").alias("last"), F.array("id").alias("ids"), F.array("name").alias("names"), F.array(F.struct("id", "mask", "tmask", "vals")).alias("seq"))
+        else:
+            lists = _longer(lists, rows, backward)
+        lists = _among(lists, alive, many)
+        if policy.temporal == "early":
+            lists = lists.where(accepts(bound, bound.automaton.relax(whole), F.col("seq"), policy))
+        lists = scratch.save(lists, f"l{k}")
+        # Candidates that some object has as a contiguous list.
+        kept = scratch.save(alive.join(lists.select("ids").distinct(), "ids", "left_semi"), f"t{k}")
+        found, left = kept.agg(F.count_if(ended), F.count("*")).first()
+        # Strict acceptance, first on candidates alone, then with all conditions on their lists.
+        strict = kept.where(accepts(bound, bound.automaton, F.col("seq"), FULL, category_only=True))
+        mine_ = scratch.save(reached(_among(lists, strict, many)), f"h{k}")
+        hits = mine_ if hits is None else hits.unionByName(mine_)
+        levels.append((k, populated, after, found, time.time() - began))
         prev = kept.select("seq", "live")
-        if not c[3] or longest is not None and how in ("valid", "naive") and k >= longest:
+        scratch.drop("side", "items", f"l{k}", f"t{k}", *(f"h{j}" for j in range(1, k + 1)))
+        if not left or longest is not None and how in ("valid", "naive") and k >= longest:
             break
         if support_stop and percent:
-            whole = rows.join(_contributing(rows, accepted, k), "oid", "left_semi").agg(F.count_distinct("oid")).first()[0]
-            if whole * 1_000_000 < n * round(percent * 10_000):
+            held = mine_.select("oid") if held is None else held.unionByName(mine_.select("oid"))
+            most = held.unionByName(lists.select("oid")).agg(F.count_distinct("oid")).first()[0]
+            if most * 1_000_000 < n * round(percent * 10_000):
                 break
         k += 1
-    found, contributors = verify(rows, accepted, bound)
-    found = scratch.save(found, "found")
-    oids = scratch.save(contributors.select("oid", "ids"), "contributors")
+    oids = scratch.save(hits.distinct(), "contributors")
+    found = scratch.save(support.per_pattern(oids), "found")
     supported = oids.agg(F.count_distinct("oid")).first()[0]
-    side.unpersist()
     scratch.drop("found", "contributors")
     who = oids.groupBy("ids").agg(F.count_distinct("oid").alias("oids"), F.slice(F.sort_array(F.collect_set(F.col("oid"))), 1, 5).alias("sample"))
     return MineResult(found, (supported, n), levels, who)
-
-
-def lists(rows: DataFrame, k: int) -> DataFrame:
-    """(oid, ids, seq): contiguous lists with their items' conditions."""
-    from pyspark.sql import Window
-
-    w = Window.partitionBy("oid").orderBy("pos")
-    item = F.struct("id", "mask", "tmask", "vals")
-    out = rows.select("oid", F.array(*(F.lead(item, i).over(w) if i else item for i in range(k))).alias("seq"), (F.lead("pos", k - 1).over(w) if k > 1 else F.col("pos")).alias("_end"))
-    return out.where("_end is not null").select("oid", F.transform("seq", lambda x: x["id"]).alias("ids"), "seq")
-
-
-def _contributing(rows: DataFrame, accepted: list[DataFrame], k: int) -> DataFrame:
-    """Objects that have an item list of any candidate so far: no longer list can add others."""
-    return lists(rows, k).join(accepted[-1].select("ids"), "ids", "left_semi").select("oid").unionByName(
-        lists(rows, 1).join(accepted[0].select("ids"), "ids", "left_semi").select("oid")).distinct()
-
-
-def verify(rows: DataFrame, accepted: list[DataFrame], bound: Bound) -> tuple[DataFrame, DataFrame]:
-    """Strict acceptance, first on candidates alone, then with all conditions on their lists: ((ids, oids), (oid, ids))."""
-    hits = None
-    for k, level in enumerate(accepted, 1):
-        strict = level.where(accepts(bound, bound.automaton, F.col("seq"), FULL, category_only=True)).select("ids")
-        part = lists(rows, k).join(strict, "ids", "left_semi").where(accepts(bound, bound.automaton, F.col("seq"))).select("oid", "ids")
-        hits = part if hits is None else hits.unionByName(part)
-    hits = hits.distinct()
-    return support.per_pattern(hits), hits

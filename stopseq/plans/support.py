@@ -38,6 +38,11 @@ def answer(matches: DataFrame, toi: DataFrame, percent: float = 0, scope: str =
     return out.crossJoin(F.broadcast(total)).where(reached("any_oids", "n", percent)).drop("n", "any_oids")
 
 
+def per_binding(found: DataFrame, variable: int = 0) -> DataFrame:
+    """(binding, oids) of runs with their bindings: objects by the value of one variable, so that runs of different ids and one value count together."""
+    return found.select("oid", F.col("bindings")[variable].alias("binding")).distinct().groupBy("binding").agg(F.count("*").alias("oids"))
+
+
 def approximate(matches: DataFrame, toi: DataFrame, rsd: float = 0.02) -> DataFrame:
     """`expression` by mergeable sketches."""
     a = matches.agg(F.approx_count_distinct("oid", rsd).alias("oids"))

@@ -47,7 +47,7 @@ def orders(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, Cata
     toi = o.select(F.col("o_custkey").alias("oid"), F.col("o_orderdate").alias("ts"), F.col("o_orderdate").alias("tf"), F.concat("o_orderstatus", prio).alias("id"))
     toi = toi.withColumn("pos", F.dense_rank().over(Window.partitionBy("oid").orderBy("ts")))
     cat = spark.createDataFrame([(f"{s}{p}", s, p) for s in "FOP" for p in range(1, 6)], "id string, status string, prio int")
-    return toi, cat, Catalog(("status", "prio"))
+    return toi, cat, Catalog(("status", "prio"), itemsets=True)
 
 
 def parts(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, Catalog]:
@@ -61,7 +61,7 @@ def parts(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, Catal
     p = table(spark, sf_dir, "part", "p_partkey", "p_brand", "p_type", "p_size")
     band = F.when(F.col("p_size") <= 10, "S").when(F.col("p_size") <= 30, "M").otherwise("L")
     cat = p.select(F.col("p_partkey").cast("string").alias("id"), F.col("p_brand").alias("brand"), F.col("p_type").alias("type"), band.alias("band"))
-    return toi, cat, Catalog(("brand", "type", "band"), ("region",))
+    return toi, cat, Catalog(("brand", "type", "band"), ("region",), itemsets=True)
 
 
 def dialog(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, Catalog]:

@@ -30,15 +30,37 @@ def shared_dir(spark: SparkSession) -> str:
     return f"file://{_own_dir}"
 
 
+_roots: dict[str, SparkSession] = {}
+
+
+def _delete(spark: SparkSession, path: str) -> None:
+    jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()
+    path = jvm.org.apache.hadoop.fs.Path(path)
+    path.getFileSystem(conf).delete(path, True)
+
+
+def clean() -> None:
+    """Remove all tables that this process has saved; results that read them can't be read again. Also runs at exit, where the session still lives."""
+    while _roots:
+        root, spark = _roots.popitem()
+        if spark.sparkContext._jsc is not None:
+            _delete(spark, root)
+
+
+atexit.register(clean)
+
+
 class Scratch:
     """Tables written to the shared folder, so that lost executors cost no recomputation.
 
-    `save` cuts the lineage; `drop` removes every saved table except those named.
+    `save` cuts the lineage; `drop` removes every saved table except those named; what a result still reads
+    stays until `clean`.
     """
 
     def __init__(self, spark: SparkSession, tag: str):
         self.spark, self.root = spark, f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
         self.names: set[str] = set()
+        _roots[self.root] = spark
 
     def save(self, df: DataFrame, name: str) -> DataFrame:
         path = f"{self.root}/{name}"
@@ -47,8 +69,6 @@ class Scratch:
         return self.spark.read.schema(df.schema).parquet(path)
 
     def drop(self, *keep: str) -> None:
-        jvm, conf = self.spark.sparkContext._jvm, self.spark.sparkContext._jsc.hadoopConfiguration()
         for name in self.names - set(keep):
-            path = jvm.org.apache.hadoop.fs.Path(f"{self.root}/{name}")
-            path.getFileSystem(conf).delete(path, True)
+            _delete(self.spark, f"{self.root}/{name}")
         self.names &= set(keep)

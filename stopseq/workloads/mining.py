@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from stopseq.operators import prep
 from stopseq.plans import baselines, miner, support
 from stopseq.plans.compile import Catalog, bind, classes, items
-from stopseq.plans.scan import scan, scan_fold
+from stopseq.plans.scan import bindings, scan, scan_fold, scan_many
 from stopseq.sources import tables
 
 PERCENTS = (20, 40, 60, 80, 100)
@@ -97,8 +97,6 @@ def matches(spark: SparkSession, sf_dir: str, key: str, engine: str = "auto") ->
     """(matches, table of items)"""
     name, text, _ = EXPRESSIONS[key]
     toi, cat, catalog = load(spark, sf_dir, name)
-    if name in ("orders", "parts") and engine == "auto":
-        engine = "frontier"  # several items share a position
     return scan(toi, cat, bind(text, catalog), engine), toi
 
 
@@ -108,15 +106,16 @@ def patterns(spark: SparkSession, sf_dir: str, key: str, percent: float = 0, eng
 
 
 def sweep(spark: SparkSession, sf_dir: str, *keys: str) -> DataFrame:
-    """(query, percent, n): patterns returned at each support, all or none."""
-    out = None
-    for key in keys:
-        found, toi = matches(spark, sf_dir, key)
-        pats = support.per_pattern(found).agg(F.count("*").alias("patterns"))
-        one = pats.crossJoin(support.expression(found, toi)).select(F.lit(key).alias("query"), F.explode(F.array(*map(F.lit, PERCENTS))).alias("percent"), "patterns", "oids", "n")
-        one = one.select("query", "percent", F.when(F.expr("oids * 100 >= n * percent"), F.col("patterns")).otherwise(0).alias("sequences"))
-        out = one if out is None else out.unionByName(one)
-    return out
+    """(query, percent, sequences): patterns returned at each support, all or none, of expressions over place17.
+
+    All expressions are evaluated once, those without loops together, and patterns and objects are counted in one aggregate.
+    """
+    toi, cat, catalog = load(spark, sf_dir, "place17")
+    found = scan_many(toi, cat, {k: bind(EXPRESSIONS[k][1], catalog) for k in keys})
+    counts = found.groupBy("query").agg(F.count_distinct("ids").alias("patterns"), F.count_distinct("oid").alias("oids"))
+    named = spark.createDataFrame([(k,) for k in keys], "query string").join(F.broadcast(counts), "query", "left").crossJoin(F.broadcast(support.objects(toi)))
+    named = named.select("query", "n", F.coalesce("patterns", F.lit(0)).alias("patterns"), F.coalesce("oids", F.lit(0)).alias("oids"), F.explode(F.array(*map(F.lit, PERCENTS))).alias("percent"))
+    return named.select("query", "percent", F.when(F.expr("oids * 100 >= n * percent"), F.col("patterns")).otherwise(0).cast("long").alias("sequences"))
 
 
 def sweep_sql(key: str) -> str:
@@ -124,10 +123,17 @@ def sweep_sql(key: str) -> str:
 select '{key}' query, q::int percent, case when o * 100 >= n * q then p else 0 end::bigint sequences from t, (select unnest([20, 40, 60, 80, 100]) q)"""
 
 
-def mined(spark: SparkSession, sf_dir: str, key: str, variant: str, percent: float = 0) -> DataFrame:
+#: The study: four variants on the seven expressions, and further relaxations and policies. Naive words of a looped expression have no bound but the longest object.
+FOUR = ("legal_early", "legal_postponed", "wrt_early", "wrt_postponed")
+RES = ("re1", "re2", "re3", "re4", "re5", "re6", "re7")
+STUDIED = [(v, k) for v in FOUR for k in RES] + [("valid", k) for k in RES] + [("naive", k) for k in ("re1", "re4")] + [
+    ("all_late", "re4"), ("temporal_early", "re4"), ("temporal_early", "re6"), ("temporal_early", "re7"), ("legal_extended", "re4")]
+
+
+def mined(spark: SparkSession, sf_dir: str, key: str, variant: str, percent: float = 0, **how) -> DataFrame:
     name, text, _ = EXPRESSIONS[key]
     toi, cat, catalog = load(spark, sf_dir, name)
-    r = miner.mine(toi, cat, bind(text, catalog), variant, percent)
+    r = miner.mine(toi, cat, bind(text, catalog), variant, percent, **how)
     return r.patterns(percent).select(F.array_join("ids", ">").alias("pattern"), F.size("ids").alias("len"), "oids")
 
 
@@ -138,10 +144,24 @@ def levels(spark: SparkSession, sf_dir: str, key: str, variant: str = "wrt_early
     return spark.createDataFrame([x[:4] for x in r.levels], "k int, populated long, after_automaton long, after_toi long")
 
 
+Q2_TEXT = "[id='C0'].[]*.([id='S0']|[id='C0'])"
+
+
+def study_pruning(spark: SparkSession, sf_dir: str, keys: tuple[str, ...] = ("re1", "re3")) -> DataFrame:
+    """(query, variant, candidates, by_automaton, by_toi): candidates of all levels, and the shares of them that each phase leaves."""
+    rows = []
+    for key in keys:
+        toi, cat, catalog = load(spark, sf_dir, EXPRESSIONS[key][0])
+        for v in FOUR:
+            c, a, t = (sum(x[j] for x in miner.mine(toi, cat, bind(EXPRESSIONS[key][1], catalog), v).levels) for j in (1, 2, 3))
+            rows.append((key, v, c, round(a / c, 6), round(t / c, 6)))
+    return spark.createDataFrame(rows, "query string, variant string, candidates long, by_automaton double, by_toi double")
+
+
 def q2(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Any places between C0 and S0 or C0: one shortest match per object, since words grow with the square of a trajectory."""
     toi, cat, catalog = load(spark, sf_dir, "place17")
-    bound = bind("[id='C0'].[]*.([id='S0']|[id='C0'])", catalog)
+    bound = bind(Q2_TEXT, catalog)
     return scan_fold(items(toi, cat, bound), bound, emit="shortest").select("oid", F.array_join("ids", ">").alias("pattern"), F.size("ids").alias("len"))
 
 
@@ -150,21 +170,22 @@ f as (select * from e qualify row_number() over (partition by oid order by q - p
 select f.oid, string_agg(it.id, '>' order by it.pos) pattern, count(*)::int len from f join it on it.oid = f.oid and it.pos between f.p and f.q group by f.oid"""
 
 
+def q2_all(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same expression's full answer: every list between C0 and S0 or C0, with its support."""
+    toi, cat, catalog = load(spark, sf_dir, "place17")
+    return support.answer(scan(toi, cat, bind(Q2_TEXT, catalog)), toi)
+
+
 def q_region(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Supplier regions that occur in two itemsets in a row, by binding: (binding, oids)."""
+    """Supplier regions that occur in two itemsets in a row, by the value that the variable takes: (binding, oids)."""
     toi, cat, catalog = load(spark, sf_dir, "parts")
-    bind("[region=@r].[region=@r]", catalog)
-    sets = toi.groupBy("oid", "pos").agg(F.collect_set("region").alias("here"))
-    nxt = sets.select("oid", (F.col("pos") - 1).alias("pos"), F.col("here").alias("next"))
-    both = sets.join(nxt, ["oid", "pos"]).select("oid", F.explode(F.array_intersect("here", "next")).alias("binding")).distinct()
-    return both.groupBy("binding").agg(F.count("*").alias("oids"))
+    return support.per_binding(bindings(toi, cat, bind("[region=@r].[region=@r]", catalog)))
 
 
 def support_binding(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Support of each binding of re4's variable: places of one tier are exchangeable."""
-    found, _ = matches(spark, sf_dir, "re4")
-    cat = tables.place17_categories(spark).select(F.col("id").alias("first"), F.col("tier").alias("binding"))
-    return found.select("oid", F.col("ids")[0].alias("first")).join(F.broadcast(cat), "first").groupBy("binding").agg(F.count_distinct("oid").alias("oids"))
+    toi, cat, catalog = load(spark, sf_dir, "place17")
+    return support.per_binding(bindings(toi, cat, bind(EXPRESSIONS["re4"][1], catalog)))
 
 
 def future_star(spark: SparkSession, sf_dir: str, extensions: bool = True) -> DataFrame:
@@ -230,15 +251,27 @@ def base_postfilter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select(F.array_join("ids", ">").alias("pattern"), "oids")
 
 
-IDS = "([id='V0']|[id='V1']).([id='P0']|[id='S0']).([id='V0']|[id='V3'])"
+IDS = "([id='C0']|[id='C1']).([id='V0']|[id='V1']|[id='C2'])"
+IDS_PERCENT = 7
+RELAXED_IDS = ("naive", "legal", "wrt", "valid")
 
 
 def base_idregex(spark: SparkSession, sf_dir: str, relax: str) -> DataFrame:
     toi, cat, _ = load(spark, sf_dir, "place17")
-    out = baselines.id_regex_mine(toi, cat, IDS, 4, relax)
+    out, _ = baselines.id_regex_mine(toi, cat, IDS, IDS_PERCENT, relax)
     return out.select(F.array_join("ids", ">").alias("pattern"), "oids")
 
 
+def base_idregex_levels(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(relaxed, len, lists): the answer is the same for every relaxation, the lists kept on the way are not."""
+    toi, cat, _ = load(spark, sf_dir, "place17")
+    out = None
+    for r in RELAXED_IDS:
+        one = baselines.id_regex_mine(toi, cat, IDS, IDS_PERCENT, r)[1].groupBy(F.size("ids").alias("len")).agg(F.count("*").alias("lists")).select(F.lit(r).alias("relaxed"), "len", "lists")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 def base_enumerated(spark: SparkSession, sf_dir: str) -> DataFrame:
     """q3 with its conditions spelt out as ids, at a support of one object."""
     toi, cat, catalog = load(spark, sf_dir, "place17")
@@ -269,8 +302,10 @@ def queries() -> dict:
     out = {key: partial(patterns, key=key) for key in EXPRESSIONS}
     out |= {"q2": q2, "q_region": q_region, "fig15_counts": partial(_fig15), "levels_re1": partial(levels, key="re1"), "levels_re2": partial(levels, key="re2"), "levels_re4_legal": partial(levels, key="re4", variant="legal_early")}
     out |= {f"sweep_{k}": partial(_sweep, key=k) for k in ("re1", "re2", "re3", "re4", "re5", "re6", "re7")}
-    out |= {f"variant_{v}": partial(mined, key="re4", variant=v) for v in miner.VARIANTS}
-    out |= {f"variant_{v}_re6": partial(mined, key="re6", variant=v) for v in ("legal_early", "wrt_early", "temporal_early")}
+    out |= {f"variant_{v}_{k}": partial(mined, key=k, variant=v) for v, k in STUDIED}
+    out |= {"variant_shrunk_re4": partial(mined, key="re4", variant="wrt_early", shrink=True), "variant_part_pruned_re2": partial(mined, key="re2", variant="legal_extended", prune_parts=True)}
+    out |= {f"variant_stopped_{k}": partial(mined, key=k, variant="wrt_early", percent=60, support_stop=True) for k in ("re3", "re4")}
+    out |= {"q2_all": q2_all, "base_idregex_levels": base_idregex_levels, "study_pruning": study_pruning}
     out |= {f"engine_{e}": partial(patterns, key="re6", engine=e) for e in ("fixed", "fold", "frontier", "sql", "arrow")}
     out |= {
         "support_expression": _support_expression, "support_sequence": partial(patterns, key="re3", percent=40, scope="sequence"), "support_binding": support_binding,
@@ -328,7 +363,8 @@ def oracle_sql() -> dict[str, str]:
     out = {k: answer_sql(sql) for k, (_, _, sql) in EXPRESSIONS.items()}
     out |= {f"sweep_{k}": sweep_sql(k) for k in ("re1", "re2", "re3", "re4", "re5", "re6", "re7")}
     out["fig15_counts"] = " union all ".join(f"select * from ({sweep_sql(k)})" for k in ("re1", "re2", "re3", "re4", "re5", "re6", "re7"))
-    out |= {f"variant_{v}": out["re4"] for v in miner.VARIANTS} | {f"variant_{v}_re6": out["re6"] for v in ("legal_early", "wrt_early", "temporal_early")}
+    out |= {f"variant_{v}_{k}": out[k] for v, k in STUDIED} | {"variant_shrunk_re4": out["re4"], "variant_part_pruned_re2": out["re2"]}
+    out |= {f"variant_stopped_{k}": f"{out[k]} having (select count(distinct oid) from m) * 100 >= 60 * {_N}" for k in ("re3", "re4")}
     out |= {f"engine_{e}": out["re6"] for e in ("fixed", "fold", "frontier", "sql", "arrow")}
     re3, re4 = EXPRESSIONS["re3"][2], EXPRESSIONS["re4"][2]
     out |= {
@@ -350,5 +386,43 @@ select ids pattern, count(distinct oid)::bigint oids from m group by ids having
         "base_postfilter": f"{EXPRESSIONS['re1'][2]} select ids pattern, count(distinct oid)::bigint oids from m group by ids having count(distinct oid) * 2 >= {_N}",
         "base_enumerated": out["q3"],
     }
-    ids = fixed(3, "a.id in ('V0', 'V1') and b.id in ('P0', 'S0') and c.id in ('V0', 'V3')") + f" select ids pattern, count(distinct oid)::bigint oids from m group by ids having count(distinct oid) * 100 >= 4 * {_N}"
-    return out | {f"base_idregex_{r}": ids for r in ("naive", "legal", "wrt", "valid")}
+    first, second = "('C0', 'C1')", "('V0', 'V1', 'C2')"
+    ids = fixed(2, f"a.id in {first} and b.id in {second}")
+    often = f"count(distinct oid) * 100 >= {IDS_PERCENT} * {_N}"
+    kept = lambda cond: f"select count(*) from (select id from it where {cond} group by id having {often})"
+    words = f"select count(*) from (select ids from m group by ids having {often})"
+    one = {"naive": kept(f"id in {first} or id in {second}"), "legal": kept(f"id in {first} or id in {second}"), "wrt": kept(f"id in {second}"), "valid": "0"}
+    pairs = f"select count(*) from (select a.id x, b.id y, count(distinct a.oid) n from it a join it b on a.oid = b.oid and b.pos = a.pos + 1 where (a.id in {first} or a.id in {second}) and (b.id in {first} or b.id in {second}) group by 1, 2) where n * 100 >= {IDS_PERCENT} * {_N}"
+    rows = " union all ".join(f"select '{r}' relaxed, {k}::int len, ({sql})::bigint lists" for r in RELAXED_IDS for k, sql in ((1, one[r]), (2, pairs if r == "naive" else words)))
+    out["base_idregex_levels"] = f"{ids} select * from ({rows}) where lists > 0"
+    out["q2_all"] = f"""{P17}, m as (select a.oid, string_agg(c.id, '>' order by c.pos) ids, count(*) n from it a join it b on a.oid = b.oid and b.pos > a.pos join it c on c.oid = a.oid and c.pos between a.pos and b.pos
+ where a.id = 'C0' and b.id in ('S0', 'C0') group by a.oid, a.pos, b.pos) select ids pattern, n::int len, count(distinct oid)::bigint oids from m group by ids, n"""
+    out |= {"levels_re1": LEVELS_RE1, "levels_re2": LEVELS_RE2, "levels_re4_legal": LEVELS_RE4, "cost_selfjoin": SELFJOIN}
+    return out | {f"base_idregex_{r}": f"{ids} select ids pattern, count(distinct oid)::bigint oids from m group by ids having {often}" for r in RELAXED_IDS}
+
+
+# Sizes per level by other means than the miner's: lists that objects have, and the conditions of each expression written out.
+_MID = "('P0', 'S0')"
+LEVELS_RE1 = f"""{P17}, t1 as (select distinct it.id, it.tier from it where tier is not null), t2 as (select distinct a.id x, b.id y from it a join it b on a.oid = b.oid and b.pos = a.pos + 1 and a.tier = b.tier)
+select 1::int k, (select count(*) from cat)::bigint populated, (select count(*) from cat where tier is not null)::bigint after_automaton, (select count(*) from t1)::bigint after_toi
+union all select 2, (select count(*) from t1) * (select count(*) from cat), (select count(*) from cat c join t1 on c.tier = t1.tier), (select count(*) from t2)
+union all select 3, (select count(*) from t2) * (select count(*) from cat), 0, 0"""
+LEVELS_RE2 = f"""{P17}, g as (select oid, pos, id ids, id f, tier v, 1 n from it where tier is not null
+ union all select g.oid, b.pos, b.id || '>' || g.ids, b.id, g.v, g.n + 1 from g join it b on b.oid = g.oid and b.pos = g.pos - 1 where (g.n = 1 or g.f in {_MID}) and (b.id in {_MID} or b.tier = g.v)),
+t as (select distinct n, ids, f, v from g), l as (select n k, count(*) c from t group by n), a as (select t.n + 1 k, count(*) c from t join cat on (t.n = 1 or t.f in {_MID}) and (cat.id in {_MID} or cat.tier = t.v) group by t.n)
+select k::int k, case when k = 1 then (select count(*) from cat) else (select c from l where l.k = r.k - 1) * (select count(*) from cat) end::bigint populated,
+ case when k = 1 then (select count(*) from cat where tier is not null) else coalesce((select c from a where a.k = r.k), 0) end::bigint after_automaton, coalesce((select c from l where l.k = r.k), 0)::bigint after_toi
+from (select unnest(range(1, (select max(k) from l) + 2)) k) r"""
+LEVELS_RE4 = f"""{P17}, c1 as (select id, tier, topic from cat where tier is not null or id in {_MID}), t1 as (select * from c1 where id in (select id from it)),
+p2 as (select x.id a, y.id b, x.tier ta, y.tier tb, y.topic pb from t1 x, t1 y), c2 as (select * from p2 where ta is not null and b in {_MID} or a in {_MID} and pb = 'north' and tb is not null),
+t2 as (select * from c2 where (a, b) in (select (x.id, y.id) from it x join it y on x.oid = y.oid and y.pos = x.pos + 1)),
+p3 as (select x.a, x.b, y.b c, x.ta, y.tb tc, y.pb pc from t2 x join t2 y on x.b = y.a), c3 as (select * from p3 where b in {_MID} and ta = tc and pc = 'north'),
+t3 as (select * from c3 where (a, b, c) in (select (x.id, y.id, z.id) from it x join it y on x.oid = y.oid and y.pos = x.pos + 1 join it z on z.oid = y.oid and z.pos = y.pos + 1))
+select 1::int k, (select count(*) from cat)::bigint populated, (select count(*) from c1)::bigint after_automaton, (select count(*) from t1)::bigint after_toi
+union all select 2, (select count(*) from p2), (select count(*) from c2), (select count(*) from t2) union all select 3, (select count(*) from p3), (select count(*) from c3), (select count(*) from t3)
+union all select 4, (select count(*) from t3 x join t3 y on x.b = y.a and x.c = y.b), 0, 0 where (select count(*) from t3) > 0"""
+SELFJOIN = f"""{P17}, g as (select oid, pos, [id] ids, id f, tier ft, id l, tier lt, 1 n from it where tier is not null or id in {_MID}
+ union all select g.oid, b.pos, list_append(g.ids, b.id), g.f, g.ft, b.id, b.tier, g.n + 1 from g join it b on b.oid = g.oid and b.pos = g.pos + 1
+ where (g.n = 1 or g.l in {_MID}) and (b.id in {_MID} or b.tier is not null and (g.f in {_MID} or g.ft = b.tier))),
+t as (select distinct n, ids from g), l as (select n k, count(*) c from t group by n)
+select l.k::int + 1 k, (select count(*) from t x join t y on x.n = y.n and x.ids[2:] = y.ids[:-2] where x.n = l.k)::bigint populated, (c * c)::bigint square from l"""

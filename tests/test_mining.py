@@ -69,6 +69,45 @@ def test_empty_table(city):
     assert r.found.count() == 0 and r.support == (0, 0)
 
 
+def test_support_by_id_loses_what_support_by_meaning_finds(city):
+    """At 100 % an id expression keeps R1 and R2 only, and so finds nothing, where two sequences share their meaning."""
+    toi, cat = city
+    choice = lambda *ids: "(" + "|".join(f"[id='{i}']" for i in ids) + ")"
+    text = ".".join((choice("Z", "R1", "R2", "R3"), choice("Z", "E"), choice("R1", "R2")))
+    out, kept = baselines.id_regex_mine(toi, cat, text, 100)
+    assert out.count() == 0 and {tuple(r["ids"]) for r in kept.collect()} == {("R1",), ("R2",)}
+    assert found(baselines.id_regex_mine(toi, cat, text, 50)[0]) >= {"R1>E>R1", "Z>Z>R1"}
+    assert miner.mine(toi, cat, bind(PRICE, CATALOG), "legal_early").patterns(100).count() == 2
+
+
+def test_id_baseline_with_a_loop(spark):
+    """Lists of over twenty ids are found, whatever the relaxation; valid goes on past empty levels."""
+    rows = [(o, k, i) for o in (1, 2) for k, i in enumerate("A" + "B" * 24 + "C", 1)]
+    toi = spark.createDataFrame(rows, "oid long, pos int, id string").selectExpr("*", "timestamp_ntz'2024-01-01 00:00:00' ts", "timestamp_ntz'2024-01-01 00:00:00' tf")
+    cat = spark.createDataFrame([("A",), ("B",), ("C",)], "id string")
+    want = {">".join("A" + "B" * 24 + "C")}
+    for relax in ("wrt", "valid"):
+        assert found(baselines.id_regex_mine(toi, cat, "[id='A'].[id='B']*.[id='C']", 100, relax)[0]) == want
+
+
+def test_paths_by_enumeration():
+    for key in mining.RES:
+        auto = bind(mining.EXPRESSIONS[key][1], mining.tables.place17_catalog()).automaton.relax("wrt")
+        for k in (1, 2, 3):
+            words = [p for p in product(auto.edges, repeat=k) if p[0][0] in auto.starts and p[-1][2] in auto.finals and all(x[2] == y[0] for x, y in zip(p, p[1:]))]
+            assert auto.paths(k) == len(words) <= len(auto.states) ** (k + 1) * len(auto.atoms) ** k
+
+
+def test_approximate_and_sampled_support(spark):
+    """Sketches are within three of their standard errors of the exact counts; a sample of whole objects counts exactly in it."""
+    toi = spark.range(20_000).selectExpr("id as oid", "1 as pos", "cast(id % 7 as string) as id")
+    hits = toi.where("id = '3'")
+    exact, near = support.expression(hits, toi).first(), support.approximate(hits, toi, 0.02).first()
+    assert all(abs(near[c] - exact[c]) <= 0.06 * exact[c] for c in ("oids", "n"))
+    part = support.expression(support.sampled(hits, 50), support.sampled(toi, 50)).first()
+    assert abs(part["oids"] / part["n"] - exact["oids"] / exact["n"]) < 3 * (1 / 7 * 6 / 7 / part["n"]) ** 0.5 and part["oids"] == hits.where("pmod(xxhash64(oid), 100) < 50").count()
+
+
 def test_classes(city):
     assert signature_classes(city[1], bind(PRICE, CATALOG)).count() == 6  # the two hotels can't be told apart
 

@@ -153,7 +153,8 @@ def study_pruning(spark: SparkSession, sf_dir: str, keys: tuple[str, ...] = ("re
     for key in keys:
         toi, cat, catalog = load(spark, sf_dir, EXPRESSIONS[key][0])
         for v in FOUR:
-            c, a, t = (sum(x[j] for x in miner.mine(toi, cat, bind(EXPRESSIONS[key][1], catalog), v).levels) for j in (1, 2, 3))
+            levels = miner.mine(toi, cat, bind(EXPRESSIONS[key][1], catalog), v).levels
+            c, a, t = (sum(x[j] for x in levels) for j in (1, 2, 3))
             rows.append((key, v, c, round(a / c, 6), round(t / c, 6)))
     return spark.createDataFrame(rows, "query string, variant string, candidates long, by_automaton double, by_toi double")
 

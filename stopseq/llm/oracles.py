@@ -2,6 +2,8 @@
 
 _WS = r"[ \t\n\x0B\f\r]"
 
+_MEASURES = ("other_rate", "word_length", "end_rate", "line_repeat", "word_repeat", "capital_rate")
+
 OP2 = rf"""
 with t as (select row_number() over () r, doc_id, lang, source, coalesce(text, '') x from documents),
 w as (select r, list_filter(string_split_regex(x, '{_WS}+'), lambda z: z <> '') ws, list_filter(string_split(x, chr(10)), lambda z: regexp_replace(z, '{_WS}', '', 'g') <> '') ls from t),
@@ -10,29 +12,27 @@ h as (select r, s.i i, count(*) over (partition by r, s.k) c from g),
 c as (select r, count(distinct p) n from (select r, unnest([i, i+1, i+2]) p from h where c > 1) group by r),
 b as (select t.r, doc_id, lang, source, len(ws)::bigint n_words, length(regexp_replace(x, '{_WS}', '', 'g'))::bigint word_chars,
  length(regexp_replace(x, '[^#*$%&|<>]', '', 'g'))::bigint n_symbols, (len(ls) - len(list_distinct(ls)))::bigint n_dup_lines,
- coalesce(c.n, 0)::bigint n_repeat_words, len(ls)::bigint n_lines, ws from t join w using (r) left join c using (r)),
-d as (select *, len(list_filter(ws, lambda z: regexp_matches(z, '[A-Z]') and not regexp_matches(z, '[a-z]')))::bigint n_capital_words from b),
-m as (select r, doc_id, lang, source, n_words, unnest([
- struct_pack(m := 'symbol_rate', v := 1000 * n_symbols // greatest(n_words, 1), s := 30),
- struct_pack(m := 'word_length', v := 100 * word_chars // greatest(n_words, 1), s := 80),
- struct_pack(m := 'line_repeat', v := 1000 * n_dup_lines // greatest(n_lines, 1), s := 100),
- struct_pack(m := 'word_repeat', v := 1000 * n_repeat_words // greatest(n_words, 1), s := 100),
- struct_pack(m := 'capital_rate', v := 1000 * n_capital_words // greatest(n_words, 1), s := 100)]) q from d),
-v as (select r, lang, source, n_words, q.m m, q.v v, q.s s, (q.v >> greatest(length(bin(q.v)) - 5, 0)) << greatest(length(bin(q.v)) - 5, 0) bin from m),
-o as (select m, s, lang, source, bin, count(*) n, grouping(lang) gl, grouping(source) gs from v where n_words > 0
- group by grouping sets ((m, s, lang, source, bin), (m, s, lang, bin), (m, s, bin))),
+ coalesce(c.n, 0)::bigint n_repeat_words, len(ls)::bigint n_lines, ws,
+ length(regexp_replace(x, '[A-Za-z \t\n\x0B\f\r]|[^\x00-\x7F]', '', 'g'))::bigint n_other, length(regexp_replace(x, '[^.!?]', '', 'g'))::bigint n_ends from t join w using (r) left join c using (r)),
+d as (select *, len(list_filter(ws, lambda z: regexp_matches(z, '[A-Z]') and not regexp_matches(z, '[a-z]')))::bigint n_capital_words, n_words < 50 or 100 * n_repeat_words > 50 * n_words base_failed from b),
+m as (select r, lang, source, base_failed, unnest([
+ struct_pack(m := 'other_rate', v := 1000 * n_other // greatest(word_chars, 1)),
+ struct_pack(m := 'word_length', v := 100 * word_chars // greatest(n_words, 1)),
+ struct_pack(m := 'end_rate', v := 1000 * n_ends // greatest(n_words, 1)),
+ struct_pack(m := 'line_repeat', v := 1000 * n_dup_lines // greatest(n_lines, 1)),
+ struct_pack(m := 'word_repeat', v := 1000 * n_repeat_words // greatest(n_words, 1)),
+ struct_pack(m := 'capital_rate', v := 1000 * n_capital_words // greatest(n_words, 1))]) q from d),
+v as (select r, lang, source, base_failed, q.m m, q.v v, (q.v >> greatest(length(bin(q.v)) - 7, 0)) << greatest(length(bin(q.v)) - 7, 0) bin from m),
+o as (select m, lang, source, bin, count(*) n, grouping(lang) gl, grouping(source) gs from v where not base_failed and v > 0
+ group by grouping sets ((m, lang, source, bin), (m, lang, bin), (m, bin))),
 u as (select *, sum(n) over (partition by m, gl, gs, lang, source order by bin) upto, sum(n) over (partition by m, gl, gs, lang, source) total from o),
-f as (select m, any_value(s) s, gl, gs, lang, source, max(total) total, min(case when 4 * upto >= total then bin end) q1, min(case when 4 * upto >= 3 * total then bin end) q3 from u group by m, gl, gs, lang, source),
-k as (select m, gl, gs, lang, source, total, q3 + 3 * greatest(q3 - q1, s) fence from f),
-p as (select a.m, a.lang, a.source, coalesce(case when a.total >= 100 then a.fence end, case when l.total >= 100 then l.fence end, z.fence) fence
+f as (select m, gl, gs, lang, source, max(total) total, min(case when 4 * upto >= total then bin end) q1, min(case when 4 * upto >= 3 * total then bin end) q3 from u group by m, gl, gs, lang, source),
+k as (select m, gl, gs, lang, source, total, q3 + 6 * (q3 - q1) fence from f),
+p as (select a.m, a.lang, a.source, coalesce(case when a.total >= 50 then a.fence end, case when l.total >= 50 then l.fence end, z.fence) fence
  from k a join k l on l.gl = 0 and l.gs = 1 and a.m = l.m and a.lang is not distinct from l.lang join k z on z.gl = 1 and z.m = a.m where a.gs = 0 and a.gl = 0),
-j as (select v.r, bool_or(coalesce(v.v > p.fence, false)) odd,
- max(case when v.m = 'symbol_rate' then p.fence end)::bigint symbol_rate_fence, max(case when v.m = 'word_length' then p.fence end)::bigint word_length_fence,
- max(case when v.m = 'line_repeat' then p.fence end)::bigint line_repeat_fence, max(case when v.m = 'word_repeat' then p.fence end)::bigint word_repeat_fence,
- max(case when v.m = 'capital_rate' then p.fence end)::bigint capital_rate_fence
+j as (select v.r, bool_or(coalesce(v.v > p.fence, false)) odd, {', '.join(f"max(case when v.m = '{m}' then p.fence end)::bigint {m}_fence" for m in _MEASURES)}
  from v left join p on v.m = p.m and v.lang is not distinct from p.lang and v.source is not distinct from p.source group by v.r)
-select d.doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, (n_words < 50 or 100 * n_repeat_words > 50 * n_words) base_failed,
- not (n_words < 50 or 100 * n_repeat_words > 50 * n_words) and not odd kept, symbol_rate_fence, word_length_fence, line_repeat_fence, word_repeat_fence, capital_rate_fence
+select d.doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, not base_failed and not odd kept, {', '.join(f'{m}_fence' for m in _MEASURES)}
 from d join j using (r)
 """
 

@@ -3,13 +3,15 @@
 Each text is measured once. Every measure becomes an integer, goes into a
 log-linear histogram per (lang, source), and the histogram is the quantile
 sketch: a bin keeps a value's leading `PRECISION` bits, so bins are at most
-2^-(PRECISION-1) wide relative to the value, there are a few hundred of them at
+2^-(PRECISION-1) wide relative to the value, there are under a thousand of them at
 most, and two sketches merge by adding counts. Counts don't depend on the order
 in which partitions arrive, so a rerun after a lost executor gives the same
 thresholds. From the merged sketch come the quartiles and an upper fence
-q3 + SPREAD * max(q3 - q1, least spread) per group, which is joined back.
+q3 + SPREAD * (q3 - q1) per group, which is joined back. No measure has a limit of its own.
 
-Groups with under `MIN_GROUP` texts take the fence of their language, and those
+Sketches hold the texts that pass the base rule. A measure that is mostly zero has no spread, so only
+values above zero are sketched: what a text that repeats lines, say, usually repeats sets what is too much.
+Groups with under `MIN_GROUP` such values take the fence of their language, and those
 below that the fence of all texts; null lang or source is a group of its own.
 Null and empty texts have no words and fail the base rule. An empty table gives an
 empty result. Repeated rows are judged alike, each gets its own row. Other columns
@@ -26,18 +28,22 @@ from pyspark.sql.types import LongType, StructField, StructType
 from . import kernels
 from .common import DOC_COLUMNS, Scratch, table
 
-PRECISION = 5
-SPREAD = 3
-MIN_GROUP = 100
-#: Measures per text as integers, with the least spread that counts as one.
+PRECISION = 7
+SPREAD = 6
+MIN_GROUP = 50
+#: Measures per text, as integers.
 MEASURES = {
-    "symbol_rate": ("1000 * n_symbols div greatest(n_words, 1)", 30),
-    "word_length": ("100 * word_chars div greatest(n_words, 1)", 80),
-    "line_repeat": ("1000 * n_dup_lines div greatest(n_lines, 1)", 100),
-    "word_repeat": ("1000 * n_repeat_words div greatest(n_words, 1)", 100),
-    "capital_rate": ("1000 * n_capital_words div greatest(n_words, 1)", 100),
+    "other_rate": "1000 * n_other div greatest(word_chars, 1)",
+    "word_length": "100 * word_chars div greatest(n_words, 1)",
+    "end_rate": "1000 * n_ends div greatest(n_words, 1)",
+    "line_repeat": "1000 * n_dup_lines div greatest(n_lines, 1)",
+    "word_repeat": "1000 * n_repeat_words div greatest(n_words, 1)",
+    "capital_rate": "1000 * n_capital_words div greatest(n_words, 1)",
 }
-COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines", "n_capital_words")
+#: n_other: ASCII characters in words that are no letters. n_ends: full stops, question and exclamation marks.
+COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines", "n_capital_words", "n_other", "n_ends")
+BASE_FAILED = "n_words < 50 or 100 * n_repeat_words > 50 * n_words"
+_LETTERS_AND_SPACE = bytes([*range(65, 91), *range(97, 123), *range(128, 256), *b" \t\n\x0b\x0c\r"])
 
 
 def _measured(names: list[str]):
@@ -48,8 +54,9 @@ def _measured(names: list[str]):
                 data = data or b""
                 words = data.split()
                 lines = sum(1 for x in data.split(b"\n") if x and not x.isspace())
-                rows.append((*kernels.text_stats(data), lines, sum(1 for w in words if w.isupper())))
-            cols = list(zip(*rows)) if rows else [()] * 7
+                other, ends = len(data.translate(None, _LETTERS_AND_SPACE)), sum(map(data.count, (b".", b"!", b"?")))
+                rows.append((*kernels.text_stats(data), lines, sum(1 for w in words if w.isupper()), other, ends))
+            cols = list(zip(*rows)) if rows else [()] * len(COUNTS)
             yield pa.RecordBatch.from_arrays([*(b.column(c) for c in names), *(pa.array(c, pa.int64()) for c in cols)], names=[*names, *COUNTS])
     return run
 
@@ -79,13 +86,12 @@ def quartiles(sk: DataFrame, group: list[str]) -> DataFrame:
 
 def fences(stats: DataFrame) -> DataFrame:
     """(lang, source, fence of each measure): bounded by the number of groups."""
-    long = stats.where("n_words > 0").select("lang", "source", F.expr(
-        "stack({}, {}) as (measure, value)".format(len(MEASURES), ", ".join(f"'{k}', {e}" for k, (e, _) in MEASURES.items()))))
+    long = stats.where(f"not ({BASE_FAILED})").select("lang", "source", F.expr(
+        "stack({}, {}) as (measure, value)".format(len(MEASURES), ", ".join(f"'{k}', {e}" for k, e in MEASURES.items())))).where("value > 0")
     by_source = sketch(long, ["lang", "source", "measure"], "value")
     by_lang = by_source.groupBy("lang", "measure", "bin").agg(F.sum("n").alias("n"))
     overall = by_lang.groupBy("measure", "bin").agg(F.sum("n").alias("n"))
-    least = F.create_map(*(x for k, (_, s) in MEASURES.items() for x in (F.lit(k), F.lit(s))))
-    fence = F.col("q3") + SPREAD * F.greatest(F.col("q3") - F.col("q1"), least[F.col("measure")])
+    fence = F.col("q3") + SPREAD * (F.col("q3") - F.col("q1"))
     s = quartiles(by_source, ["lang", "source", "measure"]).select("lang", "source", "measure", F.when(F.col("total") >= MIN_GROUP, fence).alias("by_source"))
     g = quartiles(by_lang, ["lang", "measure"]).select("lang", "measure", F.when(F.col("total") >= MIN_GROUP, fence).alias("by_lang"))
     a = quartiles(overall, ["measure"]).select("measure", fence.alias("by_all"))
@@ -97,9 +103,9 @@ def fences(stats: DataFrame) -> DataFrame:
 def _verdict(rows: DataFrame, limits: DataFrame) -> DataFrame:
     """rows with base_failed, kept and their fences; one row of limits per group, so the join adds none."""
     joined = rows.alias("d").join(limits.alias("f"), F.expr("d.lang <=> f.lang and d.source <=> f.source"), "left")
-    failed = F.expr("d.n_words < 50 or 100 * d.n_repeat_words > 50 * d.n_words")
+    failed = F.expr(BASE_FAILED)
     odd = F.lit(False)
-    for k, (e, _) in MEASURES.items():
+    for k, e in MEASURES.items():
         odd = odd | F.coalesce(F.expr(e) > F.col(f"{k}_fence"), F.lit(False))
     return joined.select("d.*", failed.alias("base_failed"), (~failed & ~odd).alias("kept"), *(f"{k}_fence" for k in MEASURES))
 

@@ -280,7 +280,30 @@ def test_quantile_sketch_merges(spark):
     whole = {r["bin"]: r["n"] for r in quality_rules.sketch(v, [], "value").collect()}
     parts = quality_rules.sketch(v, ["part"], "value").groupBy("bin").agg(F.sum("n").alias("n"))
     assert whole == {r["bin"]: r["n"] for r in parts.collect()}
-    assert all(abs(b - x) <= x / 16 for x in (1, 31, 32, 33, 977) for b in [x >> max(x.bit_length() - 5, 0) << max(x.bit_length() - 5, 0)])
+    p = quality_rules.PRECISION
+    assert all(abs(b - x) <= x / 2 ** (p - 1) for x in (1, 31, 32, 33, 977) for b in [x >> max(x.bit_length() - p, 0) << max(x.bit_length() - p, 0)])
+
+
+def test_fences_adapt(spark):
+    """Every measure's fence follows its group: each differs between groups, a group of other habits moves its own fences alone, and no constant sets them."""
+    d = spark.read.parquet("/root/testdata/sf0.1/documents.parquet").select("doc_id", "text", "lang", "source")
+    stats = quality_rules.measure(d).cache()
+    names = [f"{k}_fence" for k in quality_rules.MEASURES]
+    rows = {(r["lang"], r["source"]): r for r in quality_rules.fences(stats).collect()}
+    assert sum(len({r[c] for r in rows.values()}) >= 3 for c in names) >= 5
+    one = next(k for k in rows if k[0] == "en")
+    scaled = {"n_other": 3, "n_ends": 3, "n_dup_lines": 1, "n_repeat_words": 1, "n_capital_words": 3}
+    ours = F.expr(f"lang = '{one[0]}' and source = '{one[1]}'")
+    moved = stats
+    for c, n in scaled.items():
+        moved = moved.withColumn(c, F.when(ours, F.col(c) * n).otherwise(F.col(c)))
+    after = {(r["lang"], r["source"]): r for r in quality_rules.fences(moved).collect()}
+    assert after[one]["other_rate_fence"] > 2 * rows[one]["other_rate_fence"] and after[one]["end_rate_fence"] > 2 * rows[one]["end_rate_fence"]
+    others = [k for k in rows if k != one]
+    assert all(after[k]["word_length_fence"] == rows[k]["word_length_fence"] for k in others)
+    kept = quality_rules._verdict(stats, quality_rules.fences(stats)).join(spark.read.parquet("/root/testdata/sf0.1/labels.parquet"), "doc_id").toPandas()
+    clean, junk = kept[(kept.quality == 1) & ~kept.base_failed], kept[kept.quality == 0]
+    assert clean.kept.mean() > 0.98 and junk.kept.mean() < 0.02
 
 
 def test_pipeline_stages(spark):

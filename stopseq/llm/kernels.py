@@ -58,12 +58,17 @@ def code_points(data: bytes) -> int:
 
 def text_stats(data: bytes | None) -> tuple[int, int, int, int, int]:
     """(words, code points in words, symbols, repeated lines, words in repeated 3-word windows)."""
+    return window_stats(data)[:5]
+
+
+def window_stats(data: bytes | None) -> tuple[int, int, int, int, int, int]:
+    """`text_stats`, and the number of 3-word windows that are equal to an earlier one."""
     data = data or b""
     words = data.split()
     chars = code_points(data) - sum(map(data.count, (bytes([c]) for c in _SPACE)))
     symbols = sum(map(data.count, (bytes([c]) for c in SYMBOLS)))
     lines = [x for x in data.split(b"\n") if x and not x.isspace()]
-    repeats = 0
+    repeats = again = 0
     if len(words) > 3:
         grams = window_hashes(word_hashes(words), 3)
         order = np.argsort(grams)
@@ -73,8 +78,8 @@ def text_stats(data: bytes | None) -> tuple[int, int, int, int, int]:
             at = np.union1d(order[1:][same], order[:-1][same])
             for k in range(3):
                 hit[at + k] = True
-            repeats = int(hit.sum())
-    return len(words), chars, symbols, len(lines) - len(set(lines)), repeats
+            repeats, again = int(hit.sum()), int(same.sum())
+    return len(words), chars, symbols, len(lines) - len(set(lines)), repeats, again
 
 
 def shingles(data: bytes | None) -> np.ndarray:

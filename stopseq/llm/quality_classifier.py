@@ -2,11 +2,13 @@
 
 Heuristic labellers vote good (1), bad (0) or abstain (-1) on every text. Votes are counted by
 pattern over the whole table, at most 3^labellers rows, and expectation-maximisation
-on these counts estimates each labeller's accuracy, its rate of voting and the
-share of good texts. A pattern's posterior is the weak label. A linear scorer over
-hashed words and shape features is then trained on the posteriors of `SAMPLE` texts (those
-with the smallest hash of doc_id), and scores every whole text. Accuracies are taken to be above one half,
-which fixes which class is the good one.
+on these counts estimates the share of good texts and, for each labeller and class, how often it votes good, votes
+bad and abstains; its accuracy follows from these. Labellers that only ever vote one way, or that
+abstain more on one class, so count for what they say. The first posterior is the share of good
+votes, which fixes which class is the good one. A pattern's posterior is the weak label.
+
+A linear scorer over hashed words, word shapes and shares is then trained on the posteriors of `SAMPLE` texts (those
+with the smallest hash of doc_id and text), and scores every whole text.
 
 No true label is used; they serve tests. Null and empty texts have no words, score 0 and
 aren't kept. Tables without texts give no row. Repeated rows are scored alike. A null
@@ -15,6 +17,8 @@ doc_id is scored as any other. Other columns aren't read.
 
 from __future__ import annotations
 
+import re
+
 import numpy as np
 import pyarrow as pa
 import xxhash
@@ -30,13 +34,17 @@ SAMPLE = 3000
 #: Texts sent to the choice of the sample, as a multiple of it.
 MARGIN = 2
 EPOCHS = 6
+_EXTRA = np.array([xxhash.xxh3_64_intdigest(f"stat{k}".encode()) % BUCKETS for k in range(6)])
 KEEP = 0.5
-LABELLERS = ("length", "symbols", "repeats", "lines", "capitals", "signs", "word_length", "stops")
+LABELLERS = ("length", "symbols", "repeats", "lines", "capitals", "signs", "word_length", "stops", "others", "plain", "windows")
+_LETTERS_AND_SPACE = bytes([*range(65, 91), *range(97, 123), *range(128, 256), *b" \t\n\x0b\x0c\r"])
+#: Words of letters only, with at most one sign behind.
+_PLAIN = re.compile(rb"[A-Za-z\x80-\xff]+(?:['-][A-Za-z\x80-\xff]+)*[.,;:!?]?(?=\s|\Z)")
 
 
 def votes(data: bytes, stats: tuple[int, ...] | None = None) -> list[int]:
-    """One vote per labeller; stats are the text's, if known."""
-    n, chars, symbols, dup_lines, repeats = stats or kernels.text_stats(data)
+    """One vote per labeller; stats are the text's `window_stats`, if known."""
+    n, chars, symbols, dup_lines, repeats, again = stats or kernels.window_stats(data)
     if not n:
         return [0] + [-1] * (len(LABELLERS) - 1)
     words = data.split()
@@ -45,38 +53,48 @@ def votes(data: bytes, stats: tuple[int, ...] | None = None) -> list[int]:
     signs = data.count(b"!") + data.count(b"?")
     mean = chars / n
     stops = data.count(b". ") + data.count(b".\n") + data.endswith(b".")
+    other = len(data.translate(None, _LETTERS_AND_SPACE))
+    plain = len(_PLAIN.findall(data)) / n
+    fresh = 1 - again / max(n - 2, 1)
     rate = lambda x, bad, good: 0 if x > bad else 1 if x <= good else -1
     return [
-        -1 if n >= 20 else 0, rate(symbols / n, 0.1, 0.01), rate(repeats / n, 0.4, 0.1), rate(dup_lines / lines, 0.4, 0.1),
-        rate(upper / n, 0.4, 0.1), rate(signs / n, 0.3, 0.05), 1 if 3.5 <= mean <= 7 else 0 if mean < 2.5 or mean > 10 else -1,
-        1 if stops and n / stops < 60 else 0 if n >= 40 and n > 200 * stops else -1,
+        0 if n < 20 else 1 if n >= 100 else -1, rate(symbols / n, 0.1, 0.01), rate(repeats / n, 0.4, 0.1), rate(dup_lines / lines, 0.4, 0.1),
+        rate(upper / n, 0.4, 0.1), rate(signs / n, 0.3, 0.05), 1 if 3.5 <= mean <= 6 else 0 if mean < 2.5 or mean > 7 else -1,
+        1 if stops and n / stops < 60 else 0 if n >= 40 and n > 200 * stops else -1, rate(other / max(chars, 1), 0.1, 0.06),
+        1 if plain > 0.9 else 0 if plain < 0.7 else -1, -1 if n < 20 else 0 if fresh < 0.75 else 1 if fresh > 0.9 else -1,
     ]
 
 
-def fit_labellers(patterns: np.ndarray, counts: np.ndarray, rounds: int = 100) -> tuple[float, np.ndarray]:
-    """(share of good texts, P(vote v | class c, it votes) as [labeller, class]): P(vote = good | class)."""
+def fit_labellers(patterns: np.ndarray, counts: np.ndarray, rounds: int = 300) -> tuple[float, np.ndarray]:
+    """(share of good texts, rates): rates[labeller, vote + 1, class] is how often a labeller casts a vote (-1, 0 or 1) on a text of a class."""
     patterns, counts = np.asarray(patterns), np.asarray(counts, dtype=float)
-    share, good = 0.8, np.tile([0.3, 0.7], (patterns.shape[1], 1))
+    cast = np.stack([patterns == v for v in (-1, 0, 1)], axis=2).astype(float)
+    p = ((patterns == 1).sum(axis=1) + 1) / ((patterns >= 0).sum(axis=1) + 2)
     for _ in range(rounds):
-        p = posterior(patterns, share, good)
         weight = np.stack([counts * (1 - p), counts * p], axis=1)
-        share = float(np.clip((counts * p).sum() / max(counts.sum(), 1e-9), 0.01, 0.99))
-        for k in range(patterns.shape[1]):
-            cast = patterns[:, k] >= 0
-            total = weight[cast].sum(axis=0)
-            good[k] = (weight[patterns[:, k] == 1].sum(axis=0) + [0.5, 1.5]) / (total + 2)
-        good = np.clip(good, 1e-3, 1 - 1e-3)
-        good[:, 1] = np.maximum(good[:, 1], good[:, 0])
-    return share, good
-
-
-def posterior(patterns: np.ndarray, share: float, good: np.ndarray) -> np.ndarray:
-    odds = np.full(len(patterns), np.log(share / (1 - share)))
-    for k in range(patterns.shape[1]):
-        odds += np.where(patterns[:, k] == 1, np.log(good[k, 1] / good[k, 0]), np.where(patterns[:, k] == 0, np.log((1 - good[k, 1]) / (1 - good[k, 0])), 0))
+        share = float((weight[:, 1].sum() + 1) / (counts.sum() + 2))
+        rates = np.einsum("pkv,pc->kvc", cast, weight) + 1
+        rates /= rates.sum(axis=1, keepdims=True)
+        before, p = p, posterior(patterns, share, rates)
+        if not len(p) or np.abs(p - before).max() < 1e-9:
+            break
+    return share, rates
+
+
+def posterior(patterns: np.ndarray, share: float, rates: np.ndarray) -> np.ndarray:
+    """P(good | votes) of each pattern."""
+    patterns = np.asarray(patterns)
+    gain = np.log(rates[:, :, 1] / rates[:, :, 0])
+    odds = np.log(share / (1 - share)) + gain[np.arange(patterns.shape[1]), patterns + 1].sum(axis=1)
     return 1 / (1 + np.exp(-odds))
 
 
+def accuracies(share: float, rates: np.ndarray) -> np.ndarray:
+    """P(a labeller is right | it votes)."""
+    each = rates[:, 1:, :] * np.array([1 - share, share])
+    return (each[:, 0, 0] + each[:, 1, 1]) / each.sum(axis=(1, 2))
+
+
 class _Shape(dict):
     """word -> bucket of its shape: case, length, signs and ending."""
 
@@ -96,17 +114,17 @@ _shape = _Shape()
 
 
 def hashed(data: bytes | None, stats: tuple[int, ...] | None = None) -> tuple[np.ndarray, np.ndarray]:
-    """(buckets, values) with unit length: word shapes, their share of repeats, and log length."""
+    """(buckets, values): square roots of the shares of words and of word shapes, and shares of repeats and the like."""
     words = (data or b"").split()
     if not words:
         return np.zeros(0, dtype=np.int64), np.zeros(0)
-    at = np.fromiter(map(_shape.__getitem__, words), dtype=np.int64, count=len(words))
-    bucket, count = np.unique(at, return_counts=True)
+    own = (kernels.word_hashes(words) % np.uint64(BUCKETS)).astype(np.int64)
+    shape = np.fromiter(map(_shape.__getitem__, words), dtype=np.int64, count=len(words))
+    bucket, count = np.unique(np.concatenate([own, shape]), return_counts=True)
     value = np.sqrt(count / len(words))
-    n, _, symbols, lines, repeats = stats or kernels.text_stats(data)
-    more = [symbols / n, repeats / n, lines / n, min(np.log1p(n) / 10, 1), 1.0]
-    extra = np.array([xxhash.xxh3_64_intdigest(f"stat{k}".encode()) % BUCKETS for k in range(len(more))])
-    return np.concatenate([bucket, extra]), np.concatenate([value, np.minimum(more, 3)])
+    n, _, symbols, lines, repeats, again = stats or kernels.window_stats(data)
+    more = [symbols / n, repeats / n, again / n, lines / n, min(np.log1p(n) / 10, 1), 1.0]
+    return np.concatenate([bucket, _EXTRA]), np.concatenate([value, np.minimum(more, 3)])
 
 
 def fit_scorer(rows: list[tuple[np.ndarray, np.ndarray]], labels: np.ndarray, epochs: int = EPOCHS) -> np.ndarray:
@@ -125,39 +143,49 @@ def fit_scorer(rows: list[tuple[np.ndarray, np.ndarray]], labels: np.ndarray, ep
 
 def _voted(batches):
     for b in batches:
-        rows = [votes(x or b"") for x in kernels.utf8(b.column("text"))]
-        yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array([",".join(map(str, r)) for r in rows], pa.string())], names=["doc_id", "pattern"])
+        yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array([_pattern(x) for x in kernels.utf8(b.column("text"))], pa.string())], names=["doc_id", "pattern"])
+
+
+def _pattern(data: bytes | None, stats: tuple[int, ...] | None = None) -> str:
+    return ",".join(map(str, votes(data or b"", stats)))
+
+
+def _featured(batches):
+    for b in batches:
+        rows = [hashed(x) for x in kernels.utf8(b.column("text"))]
+        yield pa.RecordBatch.from_arrays([b.column("h"), pa.array([r[0] for r in rows], pa.list_(pa.int64())), pa.array([r[1] for r in rows], pa.list_(pa.float64())),
+                                          pa.array([_pattern(x) for x in kernels.utf8(b.column("text"))], pa.string())], names=["h", "at", "v", "pattern"])
+
+
+def _sampled(docs: DataFrame, rows: int, sample: int) -> list:
+    """The features of the texts with the smallest hashes."""
+    docs = docs.where("text is not null").select("text", F.xxhash64("doc_id", "text").alias("h"))
+    least = lambda df: df.mapInArrow(_featured, "h long, at array<long>, v array<double>, pattern string").orderBy("h").limit(sample).collect()
+    # Hashes are uniform, so the smallest of all lie below this bound; else every task would send `sample` texts to one.
+    share_sent = min(1.0, MARGIN * sample / max(rows, 1))
+    found = least(docs.where(F.col("h") <= min(int(share_sent * 2**64) - 2**63, 2**63 - 1)))
+    # Only where most rows are equal can none lie below it.
+    return found or least(docs.dropDuplicates(["h"]))
 
 
 def classify(docs: DataFrame, sample: int = SAMPLE) -> DataFrame:
     """(doc_id, pattern of votes, weak label, score, kept) for every row of docs(doc_id, text)."""
     docs = docs.select("doc_id", "text")
     counted = docs.mapInArrow(_voted, "doc_id long, pattern string").groupBy("pattern").count().collect()  # at most 3^labellers rows
-    patterns = np.array([[int(x) for x in r["pattern"].split(",")] for r in counted]).reshape(len(counted), len(LABELLERS))
-    share, good = fit_labellers(patterns, np.array([r["count"] for r in counted]))
-    weak = dict(zip((r["pattern"] for r in counted), posterior(patterns, share, good).tolist()))
-    # Hashes are uniform, so the smallest of all lie below this bound; else every task would send `sample` texts to one.
-    share_sent = min(1.0, MARGIN * sample / max(sum(r["count"] for r in counted), 1))
-    below = min(int(share_sent * 2**64) - 2**63, 2**63 - 1)
-    picked = docs.where("text is not null").select("text", F.xxhash64("doc_id").alias("h")).where(F.col("h") <= below).orderBy("h").limit(sample)
-
-    def featured(batches):
-        for b in batches:
-            texts = kernels.utf8(b.column("text"))
-            rows = [hashed(x) for x in texts]
-            yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.list_(pa.int64())), pa.array([r[1] for r in rows], pa.list_(pa.float64())), pa.array([",".join(map(str, votes(x))) for x in texts], pa.string())], names=["at", "v", "pattern"])
-
-    rows = picked.mapInArrow(featured, "at array<long>, v array<double>, pattern string").collect()
-    rows.sort(key=lambda r: (r["pattern"], r["at"], r["v"]))
+    patterns = np.array([[int(x) for x in r["pattern"].split(",")] for r in counted], dtype=np.int64).reshape(len(counted), len(LABELLERS))
+    share, rates = fit_labellers(patterns, np.array([r["count"] for r in counted]))
+    weak = dict(zip((r["pattern"] for r in counted), posterior(patterns, share, rates).tolist()))
+    rows = _sampled(docs, sum(r["count"] for r in counted), sample)
+    rows.sort(key=lambda r: (r["h"], r["pattern"], r["at"], r["v"]))
     w = fit_scorer([(np.array(r["at"], dtype=np.int64), np.array(r["v"])) for r in rows], np.array([weak[r["pattern"]] for r in rows])).astype(np.float32)
 
     def scored(batches):
         for b in batches:
             out = []
             for data in kernels.utf8(b.column("text")):
-                stats = kernels.text_stats(data or b"")
+                stats = kernels.window_stats(data)
                 at, v = hashed(data, stats)
-                pattern = ",".join(map(str, votes(data or b"", stats)))
+                pattern = _pattern(data, stats)
                 out.append((pattern, weak[pattern], float(1 / (1 + np.exp(-w[at] @ v))) if len(at) else 0.0))
             cols = list(zip(*out)) if out else [()] * 3
             score = pa.array(cols[2], pa.float64())

@@ -270,9 +270,54 @@ def test_html(spark):
 
 
 def test_classifier_held_out(spark):
+    """The scorer agrees with the true labels, which it never saw, more often than the weak labels of single labellers would."""
     d = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     got = quality_classifier.classify(d).join(spark.read.parquet("/root/testdata/sf0.01/labels.parquet"), "doc_id").toPandas()
-    assert (got.kept == (got.quality == 1)).mean() > 0.9 and got[got.quality == 1].kept.mean() > 0.95
+    weak = ((got.weak_label >= 0.5) == (got.quality == 1)).mean()
+    assert (got.kept == (got.quality == 1)).mean() > 0.95 and weak > 0.95
+    assert got[got.quality == 1].kept.mean() > 0.97 and got[got.quality == 0].kept.mean() < 0.1
+
+
+def test_labellers_planted():
+    """Planted rates come back: labellers of two votes, of one only, and such that abstain more on one class."""
+    r = np.random.default_rng(1)
+    true = np.array([[[.2, .3], [.7, .1], [.1, .6]], [[.5, .5], [.45, .05], [.05, .45]], [[.3, .95], [.7, .05], [0, 0]], [[.9, .3], [0, 0], [.1, .7]], [[.1, .1], [.8, .15], [.1, .75]], [[.4, .2], [.5, .1], [.1, .7]]])
+    y = (r.random(60_000) < 0.8).astype(int)
+    cast = np.array([[r.choice(3, p=true[k, :, c]) - 1 for k in range(6)] for c in y[:20_000]])
+    pats, counts = np.unique(cast, axis=0, return_counts=True)
+    share, rates = quality_classifier.fit_labellers(pats, counts)
+    assert abs(share - y[:20_000].mean()) < 0.03 and np.abs(rates - true).max() < 0.03
+    want = [((cast[:, k] == y[:20_000]) & (cast[:, k] >= 0)).sum() / (cast[:, k] >= 0).sum() for k in range(6)]
+    assert np.abs(quality_classifier.accuracies(share, rates) - want).max() < 0.03
+
+
+def test_labellers_brute_force():
+    """Row by row in plain Python the rounds give the same numbers as on counted patterns."""
+    r = random.Random(8)
+    rows = [[r.choice((-1, 0, 1)) if r.random() < 0.3 else c for _ in range(4)] for c in (r.random() < 0.7 for _ in range(300))]
+    rows = [[int(v) for v in x] for x in rows]
+    p = [(x.count(1) + 1) / (sum(v >= 0 for v in x) + 2) for x in rows]
+    for _ in range(25):
+        share = (sum(p) + 1) / (len(rows) + 2)
+        rates = [[[sum((q if c else 1 - q) for q, x in zip(p, rows) if x[k] == v) + 1 for c in (0, 1)] for v in (-1, 0, 1)] for k in range(4)]
+        rates = [[[m[v][c] / sum(m[u][c] for u in range(3)) for c in (0, 1)] for v in range(3)] for m in rates]
+        p = []
+        for x in rows:
+            good, bad = share, 1 - share
+            for k, v in enumerate(x):
+                good, bad = good * rates[k][v + 1][1], bad * rates[k][v + 1][0]
+            p.append(good / (good + bad))
+    pats, counts = np.unique(rows, axis=0, return_counts=True)
+    own = quality_classifier.fit_labellers(pats, counts, 25)
+    assert abs(own[0] - share) < 1e-9 and np.abs(own[1] - np.array(rates)).max() < 1e-9
+
+
+def test_classifier_equal_rows(spark):
+    """Where no row's hash is small enough for the sample, equal rows still train the scorer."""
+    good = "This is a plain line of words that says a few things. " * 3
+    for i in range(3):
+        d = docs(spark, [(i, good, "a")] * 50)
+        assert {r["score"] for r in quality_classifier.classify(d, 1).collect()} != {0.5}
 
 
 def test_quantile_sketch_merges(spark):

@@ -61,16 +61,16 @@ def text_stats(data: bytes | None) -> tuple[int, int, int, int, int]:
     return window_stats(data)[:5]
 
 
-def window_stats(data: bytes | None) -> tuple[int, int, int, int, int, int]:
-    """`text_stats`, and the number of 3-word windows that are equal to an earlier one."""
+def window_stats(data: bytes | None, words: list[bytes] | None = None, hashes: np.ndarray | None = None) -> tuple[int, int, int, int, int, int]:
+    """`text_stats`, and the number of 3-word windows that are equal to an earlier one; words and their hashes, if known."""
     data = data or b""
-    words = data.split()
+    words = data.split() if words is None else words
     chars = code_points(data) - sum(map(data.count, (bytes([c]) for c in _SPACE)))
     symbols = sum(map(data.count, (bytes([c]) for c in SYMBOLS)))
     lines = [x for x in data.split(b"\n") if x and not x.isspace()]
     repeats = again = 0
     if len(words) > 3:
-        grams = window_hashes(word_hashes(words), 3)
+        grams = window_hashes(word_hashes(words) if hashes is None else hashes, 3)
         order = np.argsort(grams)
         same = grams[order[1:]] == grams[order[:-1]]
         if same.any():

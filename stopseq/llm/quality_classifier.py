@@ -39,27 +39,55 @@ KEEP = 0.5
 LABELLERS = ("length", "symbols", "repeats", "lines", "capitals", "signs", "word_length", "stops", "others", "plain", "windows")
 _LETTERS_AND_SPACE = bytes([*range(65, 91), *range(97, 123), *range(128, 256), *b" \t\n\x0b\x0c\r"])
 #: Words of letters only, with at most one sign behind.
-_PLAIN = re.compile(rb"[A-Za-z\x80-\xff]+(?:['-][A-Za-z\x80-\xff]+)*[.,;:!?]?(?=\s|\Z)")
+_PLAIN = re.compile(rb"[A-Za-z\x80-\xff]+(?:['-][A-Za-z\x80-\xff]+)*[.,;:!?]?")
 
 
-def votes(data: bytes, stats: tuple[int, ...] | None = None) -> list[int]:
-    """One vote per labeller; stats are the text's `window_stats`, if known."""
-    n, chars, symbols, dup_lines, repeats, again = stats or kernels.window_stats(data)
+class _Look(dict):
+    """word -> bucket of its shape (case, length, signs and ending), plus _PLAIN_BIT and _UPPER_BIT; emptied when large."""
+
+    def __missing__(self, w: bytes) -> int:
+        if len(self) > 300_000:
+            self.clear()
+        letters = w.decode(errors="replace")
+        core = letters.strip(".,;:!?*$%&#|<>\"'()-")
+        shape = f"{'U' if w.isupper() else 'T' if letters[:1].isupper() else 'l'}|{min(len(core), 14)}|{letters[len(letters.rstrip('.,;:!?*$%&#|<>')):][:3]}"
+        found = xxhash.xxh3_64_intdigest(shape.encode()) % BUCKETS | (_PLAIN_BIT if _PLAIN.fullmatch(w) else 0) | (_UPPER_BIT if w.isupper() else 0)
+        if len(w) <= 64:
+            self[w] = found
+        return found
+
+
+_look = _Look()
+_PLAIN_BIT, _UPPER_BIT = 1 << 20, 1 << 21
+
+
+class Text:
+    """A text's words, split and looked up once for votes and features."""
+
+    def __init__(self, data: bytes | None):
+        self.data = data or b""
+        self.words = self.data.split()
+        self.hashes = kernels.word_hashes(self.words)
+        self.look = np.fromiter(map(_look.__getitem__, self.words), dtype=np.int64, count=len(self.words))
+        self.stats = kernels.window_stats(self.data, self.words, self.hashes)
+
+
+def votes(t: Text) -> list[int]:
+    """One vote per labeller."""
+    n, chars, symbols, dup_lines, repeats, again = t.stats
     if not n:
         return [0] + [-1] * (len(LABELLERS) - 1)
-    words = data.split()
-    lines = max(1, sum(1 for x in data.split(b"\n") if x and not x.isspace()))
-    upper = sum(w.isupper() for w in words)
-    signs = data.count(b"!") + data.count(b"?")
+    lines = max(1, sum(1 for x in t.data.split(b"\n") if x and not x.isspace()))
+    upper, plain = np.count_nonzero(t.look & _UPPER_BIT) / n, np.count_nonzero(t.look & _PLAIN_BIT) / n
+    signs = t.data.count(b"!") + t.data.count(b"?")
     mean = chars / n
-    stops = data.count(b". ") + data.count(b".\n") + data.endswith(b".")
-    other = len(data.translate(None, _LETTERS_AND_SPACE))
-    plain = len(_PLAIN.findall(data)) / n
+    stops = t.data.count(b". ") + t.data.count(b".\n") + t.data.endswith(b".")
+    other = len(t.data.translate(None, _LETTERS_AND_SPACE))
     fresh = 1 - again / max(n - 2, 1)
     rate = lambda x, bad, good: 0 if x > bad else 1 if x <= good else -1
     return [
         0 if n < 20 else 1 if n >= 100 else -1, rate(symbols / n, 0.1, 0.01), rate(repeats / n, 0.4, 0.1), rate(dup_lines / lines, 0.4, 0.1),
-        rate(upper / n, 0.4, 0.1), rate(signs / n, 0.3, 0.05), 1 if 3.5 <= mean <= 6 else 0 if mean < 2.5 or mean > 7 else -1,
+        rate(upper, 0.4, 0.1), rate(signs / n, 0.3, 0.05), 1 if 3.5 <= mean <= 6 else 0 if mean < 2.5 or mean > 7 else -1,
         1 if stops and n / stops < 60 else 0 if n >= 40 and n > 200 * stops else -1, rate(other / max(chars, 1), 0.1, 0.06),
         1 if plain > 0.9 else 0 if plain < 0.7 else -1, -1 if n < 20 else 0 if fresh < 0.75 else 1 if fresh > 0.9 else -1,
     ]
@@ -95,36 +123,15 @@ def accuracies(share: float, rates: np.ndarray) -> np.ndarray:
     return (each[:, 0, 0] + each[:, 1, 1]) / each.sum(axis=(1, 2))
 
 
-class _Shape(dict):
-    """word -> bucket of its shape: case, length, signs and ending."""
-
-    def __missing__(self, w: bytes) -> int:
-        if len(self) > 300_000:
-            self.clear()
-        letters = w.decode(errors="replace")
-        core = letters.strip(".,;:!?*$%&#|<>\"'()-")
-        shape = f"{'U' if w.isupper() else 'T' if letters[:1].isupper() else 'l'}|{min(len(core), 14)}|{letters[len(letters.rstrip('.,;:!?*$%&#|<>')):][:3]}"
-        found = xxhash.xxh3_64_intdigest(shape.encode()) % BUCKETS
-        if len(w) <= 64:
-            self[w] = found
-        return found
-
-
-_shape = _Shape()
-
-
-def hashed(data: bytes | None, stats: tuple[int, ...] | None = None) -> tuple[np.ndarray, np.ndarray]:
+def hashed(t: Text) -> tuple[np.ndarray, np.ndarray]:
     """(buckets, values): square roots of the shares of words and of word shapes, and shares of repeats and the like."""
-    words = (data or b"").split()
-    if not words:
+    if not t.words:
         return np.zeros(0, dtype=np.int64), np.zeros(0)
-    own = (kernels.word_hashes(words) % np.uint64(BUCKETS)).astype(np.int64)
-    shape = np.fromiter(map(_shape.__getitem__, words), dtype=np.int64, count=len(words))
-    bucket, count = np.unique(np.concatenate([own, shape]), return_counts=True)
-    value = np.sqrt(count / len(words))
-    n, _, symbols, lines, repeats, again = stats or kernels.window_stats(data)
+    own = (t.hashes % np.uint64(BUCKETS)).astype(np.int64)
+    bucket, count = np.unique(np.concatenate([own, t.look % BUCKETS]), return_counts=True)
+    n, _, symbols, lines, repeats, again = t.stats
     more = [symbols / n, repeats / n, again / n, lines / n, min(np.log1p(n) / 10, 1), 1.0]
-    return np.concatenate([bucket, _EXTRA]), np.concatenate([value, np.minimum(more, 3)])
+    return np.concatenate([bucket, _EXTRA]), np.concatenate([np.sqrt(count / n), np.minimum(more, 3)])
 
 
 def fit_scorer(rows: list[tuple[np.ndarray, np.ndarray]], labels: np.ndarray, epochs: int = EPOCHS) -> np.ndarray:
@@ -143,18 +150,18 @@ def fit_scorer(rows: list[tuple[np.ndarray, np.ndarray]], labels: np.ndarray, ep
 
 def _voted(batches):
     for b in batches:
-        yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array([_pattern(x) for x in kernels.utf8(b.column("text"))], pa.string())], names=["doc_id", "pattern"])
+        yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array([_pattern(Text(x)) for x in kernels.utf8(b.column("text"))], pa.string())], names=["doc_id", "pattern"])
 
 
-def _pattern(data: bytes | None, stats: tuple[int, ...] | None = None) -> str:
-    return ",".join(map(str, votes(data or b"", stats)))
+def _pattern(t: Text) -> str:
+    return ",".join(map(str, votes(t)))
 
 
 def _featured(batches):
     for b in batches:
-        rows = [hashed(x) for x in kernels.utf8(b.column("text"))]
-        yield pa.RecordBatch.from_arrays([b.column("h"), pa.array([r[0] for r in rows], pa.list_(pa.int64())), pa.array([r[1] for r in rows], pa.list_(pa.float64())),
-                                          pa.array([_pattern(x) for x in kernels.utf8(b.column("text"))], pa.string())], names=["h", "at", "v", "pattern"])
+        rows = [(*hashed(t), _pattern(t)) for t in map(Text, kernels.utf8(b.column("text")))]
+        cols = list(zip(*rows)) if rows else [()] * 3
+        yield pa.RecordBatch.from_arrays([b.column("h"), *(pa.array(c, k) for c, k in zip(cols, (pa.list_(pa.int64()), pa.list_(pa.float64()), pa.string())))], names=["h", "at", "v", "pattern"])
 
 
 def _sampled(docs: DataFrame, rows: int, sample: int) -> list:
@@ -182,10 +189,9 @@ def classify(docs: DataFrame, sample: int = SAMPLE) -> DataFrame:
     def scored(batches):
         for b in batches:
             out = []
-            for data in kernels.utf8(b.column("text")):
-                stats = kernels.window_stats(data)
-                at, v = hashed(data, stats)
-                pattern = _pattern(data, stats)
+            for t in map(Text, kernels.utf8(b.column("text"))):
+                at, v = hashed(t)
+                pattern = _pattern(t)
                 out.append((pattern, weak[pattern], float(1 / (1 + np.exp(-w[at] @ v))) if len(at) else 0.0))
             cols = list(zip(*out)) if out else [()] * 3
             score = pa.array(cols[2], pa.float64())

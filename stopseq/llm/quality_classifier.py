@@ -17,7 +17,7 @@ doc_id is scored as any other. Other columns aren't read.
 
 from __future__ import annotations
 
-import re
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -38,20 +38,25 @@ _EXTRA = np.array([xxhash.xxh3_64_intdigest(f"stat{k}".encode()) % BUCKETS for k
 KEEP = 0.5
 LABELLERS = ("length", "symbols", "repeats", "lines", "capitals", "signs", "word_length", "stops", "others", "plain", "windows")
 _LETTERS_AND_SPACE = bytes([*range(65, 91), *range(97, 123), *range(128, 256), *b" \t\n\x0b\x0c\r"])
-#: Words of letters only, with at most one sign behind.
-_PLAIN = re.compile(rb"[A-Za-z\x80-\xff]+(?:['-][A-Za-z\x80-\xff]+)*[.,;:!?]?")
+_IN_PLAIN, _SIGNS = bytes([*range(65, 91), *range(97, 123), *range(128, 256), *b"'-"]), b".,;:!?*$%&#|<>"
+
+
+@lru_cache(maxsize=100_000)
+def _shape(case: str, length: int, signs: bytes) -> int:
+    return xxhash.xxh3_64_intdigest(b"%s|%d|%s" % (case.encode(), length, signs)) % BUCKETS
 
 
 class _Look(dict):
-    """word -> bucket of its shape (case, length, signs and ending), plus _PLAIN_BIT and _UPPER_BIT; emptied when large."""
+    """word -> bucket of its shape (case, length, signs behind), plus _PLAIN_BIT and _UPPER_BIT; emptied when large."""
 
     def __missing__(self, w: bytes) -> int:
         if len(self) > 300_000:
             self.clear()
-        letters = w.decode(errors="replace")
-        core = letters.strip(".,;:!?*$%&#|<>\"'()-")
-        shape = f"{'U' if w.isupper() else 'T' if letters[:1].isupper() else 'l'}|{min(len(core), 14)}|{letters[len(letters.rstrip('.,;:!?*$%&#|<>')):][:3]}"
-        found = xxhash.xxh3_64_intdigest(shape.encode()) % BUCKETS | (_PLAIN_BIT if _PLAIN.fullmatch(w) else 0) | (_UPPER_BIT if w.isupper() else 0)
+        core, upper = w.rstrip(_SIGNS), w.isupper()
+        signs = w[len(core):]
+        found = _shape("U" if upper else "T" if w[:1].isupper() else "l", min(len(core), 14), signs[:3])
+        # Plain: letters only, with at most one sign behind.
+        found |= (_PLAIN_BIT if core and len(signs) < 2 and not core.translate(None, _IN_PLAIN) else 0) | (_UPPER_BIT if upper else 0)
         if len(w) <= 64:
             self[w] = found
         return found

@@ -13,7 +13,8 @@ Spans are code-point offsets, end exclusive. A rule matches leftmost and without
 overlap; matches whose tested group is too short are dropped afterwards. Base rules come
 first in `RULES`; the others add spans. Null and empty texts have no
 spans. Rows that share a doc_id share index entries, which can only add candidates; each row is
-verified on its own text. Null doc_ids join null-safely. Other columns aren't read.
+verified on its own text. Rows without a doc_id are told apart by their text. Masks that are counted to be
+few are broadcast, so texts stay where they are read. Empty tables give no row. Other columns pass through; `found` replaces a column of that name.
 """
 
 from __future__ import annotations
@@ -25,7 +26,7 @@ from itertools import product
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import DOC_COLUMNS, table
+from .common import DOC_COLUMNS, Scratch, if_few, row_name, table
 
 try:
     from re import _constants as _c
@@ -131,21 +132,17 @@ def vocabulary(rules: tuple[Rule, ...]) -> list[str]:
 
 
 def postings(docs: DataFrame, words: list[str]) -> DataFrame:
-    """The inverted index's rows (trigram, doc_id), one for each text that holds the trigram."""
-    starts: dict[str, list[str]] = {}
-    for w in words:
-        starts.setdefault(w[0], []).append(re.escape(w[1:]))
-    trie = "|".join(f"{re.escape(k)}(?:{'|'.join(v)})" for k, v in starts.items())
-    found = F.array_distinct(F.regexp_extract_all(F.lower("text"), F.lit(f"(?=({trie}))"), F.lit(1)))
-    return docs.select("doc_id", F.explode(found).alias("trigram"))
+    """The inverted index's rows (trigram, doc_id, name), one for each text that holds the trigram; name as in `row_name`."""
+    held = F.array_compact(F.array(*(F.when(F.contains("low", F.lit(w)), F.lit(w)) for w in words)))
+    return docs.select("doc_id", row_name().alias("name"), F.lower("text").alias("low")).select("doc_id", "name", F.explode(held).alias("trigram"))
 
 
 def candidates(docs: DataFrame, rules: tuple[Rule, ...]) -> DataFrame:
-    """(doc_id, can): bit k of can is set where rule k's query holds. Documents without a bit are absent."""
+    """(doc_id, name, can): bit k of can is set where rule k's query holds. Documents without a bit are absent."""
     words = vocabulary(rules)
     bit = {w: 1 << k for k, w in enumerate(words)}
     number = F.create_map(*(x for w in words for x in (F.lit(w), F.lit(bit[w]).cast("long"))))
-    held = postings(docs, words).groupBy("doc_id").agg(F.bit_or(number[F.col("trigram")]).alias("held"))
+    held = postings(docs, words).groupBy("doc_id", "name").agg(F.bit_or(number[F.col("trigram")]).alias("held"))
     can = F.lit(0).cast("long")
     for k, r in enumerate(rules):
         query = trigram_query(r.needs or r.pattern)
@@ -158,7 +155,7 @@ def candidates(docs: DataFrame, rules: tuple[Rule, ...]) -> DataFrame:
                     either = either | (F.col("held").bitwiseAND(F.lit(mask).cast("long")) == F.lit(mask).cast("long"))
                 holds = holds & either
             can = can.bitwiseOR(F.when(holds, F.lit(1 << k).cast("long")).otherwise(F.lit(0).cast("long")))
-    return held.select("doc_id", can.alias("can")).where("can <> 0")
+    return held.select("doc_id", "name", can.alias("can")).where("can <> 0")
 
 
 def spans_of(rule: Rule, order: int, text: Column) -> Column:
@@ -181,16 +178,18 @@ def spans_of(rule: Rule, order: int, text: Column) -> Column:
 
 def scan(docs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
     """docs(doc_id, text, ...) with `found`, the array of all spans by start, then rule."""
-    can = candidates(docs.select("doc_id", "text"), rules).select(F.col("doc_id").alias("_of"), "can")
-    out = docs.join(can, docs["doc_id"].eqNullSafe(can["_of"]), "left")
+    can = Scratch(docs.sparkSession, "secrets").save(candidates(docs.select("doc_id", "text"), rules), "candidates")
+    can = if_few(can.select(F.col("doc_id").alias("_of"), F.col("name").alias("_name"), F.col("can").alias("_can")))
+    out = docs.drop("found").withColumn("_key", row_name())
+    out = out.join(can, out["doc_id"].eqNullSafe(can["_of"]) & (out["_key"] == can["_name"]), "left")
     none = F.expr("cast(array() as array<struct<start:int,order:int,kind:string,end:int>>)")
     found = []
     for k, r in enumerate(rules):
         may = F.col("text").rlike(r.java)
         if trigram_query(r.needs or r.pattern):
-            may = (F.coalesce("can", F.lit(0).cast("long")).bitwiseAND(F.lit(1 << k).cast("long")) != 0) & may
+            may = (F.coalesce("_can", F.lit(0).cast("long")).bitwiseAND(F.lit(1 << k).cast("long")) != 0) & may
         found.append(F.when(F.coalesce(may, F.lit(False)), spans_of(r, k, F.col("text"))).otherwise(none))
-    return out.withColumn("_all", F.array_sort(F.concat(*found))).drop("_of", "can").withColumnRenamed("_all", "found")
+    return out.withColumn("_all", F.array_sort(F.concat(*found))).drop("_of", "_name", "_key", "_can").withColumnRenamed("_all", "found")
 
 
 def joined(spans: Column) -> Column:

@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 from stopseq.storage import Scratch
 
-__all__ = ["DOC_COLUMNS", "Scratch", "components", "fresh_key", "ship", "table"]
+__all__ = ["DOC_COLUMNS", "Scratch", "components", "fresh_key", "if_few", "row_name", "ship", "table"]
 
 DOC_COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
@@ -46,6 +46,20 @@ def fresh_key(*cols: str):
     return F.pmod(F.xxhash64(*cols), F.lit(1009))
 
 
+#: Up to so many rows of ids and masks (at most 32 bytes each) are broadcast; more are joined by shuffle.
+BROADCAST_ROWS = 1_000_000
+
+
+def if_few(df: DataFrame, most: int = BROADCAST_ROWS) -> DataFrame:
+    """A saved table, marked for broadcast where it is counted to have at most `most` rows."""
+    return F.broadcast(df) if df.count() <= most else df
+
+
+def row_name(doc_id: str = "doc_id", text: str = "text"):
+    """Tells rows without an id apart by their text, so that these don't meet in one group; 0 for all others."""
+    return F.when(F.col(doc_id).isNull(), F.coalesce(F.xxhash64(text), F.lit(0))).otherwise(F.lit(0))
+
+
 def _min_neighbours(edges: DataFrame) -> DataFrame:
     """Directed edges (u, v) with the smallest of u and its neighbours beside each."""
     low = edges.groupBy("u").agg(F.min("v").alias("low")).select(
@@ -67,7 +81,9 @@ def components(links: DataFrame, scratch: Scratch, name: str) -> DataFrame:
     edges = scratch.save(edges, f"{name}-0")
     state = lambda e: e.agg(F.count("*"), F.sum(F.xxhash64("u", "v") % 1000003), F.sum(F.xxhash64("v", "u") % 998244353)).first()
     before = state(edges)
-    for turn in range(1, 100 if before[0] else 1):
+    turn = 0
+    while before[0]:
+        turn += 1
         large = (_min_neighbours(both(edges)).where("v > u").select(F.col("v").alias("u"), F.col("low").alias("v"))
                  .where("u <> v").distinct())
         small = _min_neighbours(large)

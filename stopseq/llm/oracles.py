@@ -82,11 +82,12 @@ r as (select vec_id x, vec_id y from embeddings union select r.x, l.y from r joi
 select vec_id, (select count(*) from l where x = vec_id)::bigint n_links, (select min(y) from r where x = vec_id) component_id, vec_id = (select min(y) from r where x = vec_id) kept from embeddings
 """
 
-OP10 = """
+OP10 = r"""
 with d as (select row_number() over () r, doc_id, source, text from documents),
-l as (select r, doc_id, source, i, x from (select r, doc_id, source, unnest(range(1, len(string_split(text, chr(10))) + 1)) i, unnest(string_split(text, chr(10))) x from d where text is not null)),
-f as (select trim(x, ' ') k, min(doc_id) f from l where trim(x, ' ') <> '' group by 1 having count(distinct source) >= 10),
-g as (select l.*, f.f is not null and doc_id is distinct from f.f gone from l left join f on trim(l.x, ' ') = f.k),
+l as (select r, doc_id, source, i, x, regexp_replace(x, '^[ \t\n\x0B\f\r]+|[ \t\n\x0B\f\r]+$', '', 'g') k
+ from (select r, doc_id, source, unnest(range(1, len(string_split(text, chr(10))) + 1)) i, unnest(string_split(text, chr(10))) x from d where text is not null)),
+f as (select k, min(doc_id) f from l where k <> '' group by 1 having count(distinct source) >= 10),
+g as (select l.*, f.f is not null and doc_id is distinct from f.f gone from l left join f on l.k = f.k),
 t as (select r, string_agg(x, chr(10) order by i) filter (where not gone) text, count(*) filter (where gone)::bigint n from g group by r)
 select d.doc_id, case when d.text is null then null else coalesce(t.text, '') end text, coalesce(t.n, 0)::bigint n_removed from d left join t using (r)
 """

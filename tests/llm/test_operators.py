@@ -121,6 +121,38 @@ def test_line_dedup(spark):
     assert got[0] == (rows[0][1], 0) and got[1] == ("Own line 1\n\nshared 1", 1) and got[99] == ("", 1)
 
 
+def test_line_dedup_odd_rows(spark):
+    """White space around lines, clashing names, and rows without ids; plain Python over the same rows."""
+    r = random.Random(9)
+    lines = ["Menu bar", "\tMenu bar\r", " Menu\u00a0bar", "\t", "", "\x0b \x0c", "Footer", "own"]
+    rows = [(r.choice((None, k, k, k)), "\n".join(f"own {k}" if x == "own" else x for x in r.choices(lines, k=6)) if r.random() < 0.95 else None, r.choice((None, *(f"s{j}" for j in range(14))))) for k in range(80)]
+    rows += [(None, "Menu bar\nx", "s1"), (None, "Menu bar\nx", "s2"), (3, "Footer", "s3")]
+    d = spark.createDataFrame([(i, t, s, 1, 2, 3, 4) for i, t, s in rows], "doc_id long, text string, source string, gone int, _of int, n_removed int, line int")
+    out = line_dedup.dedup(d)
+    assert out.columns == ["doc_id", "text", "source", "gone", "_of", "line", "n_removed"]
+    bare = lambda x: x.strip(" \t\n\x0b\x0c\r")
+    sites, first = {}, {}
+    for i, t, s in rows:
+        for x in map(bare, (t or "").split("\n")):
+            if x:
+                sites.setdefault(x, set()).add(s)
+                first[x] = min([y for y in (first.get(x), i) if y is not None], default=None)
+    flagged = {x for x, s in sites.items() if len(s - {None}) >= 10}
+    want = []
+    for i, t, s in rows:
+        keep = None if t is None else [x for x in t.split("\n") if not (bare(x) in flagged and first[bare(x)] is not None and first[bare(x)] != i)]
+        want.append((i, None if t is None else "\n".join(keep), 0 if t is None else len(t.split("\n")) - len(keep)))
+    assert len(flagged) >= 3 and sorted(((x["doc_id"], x["text"], x["n_removed"]) for x in out.collect()), key=repr) == sorted(want, key=repr)
+    assert line_dedup.dedup(d.withColumn("doc_id", F.lit(None).cast("long"))).where("n_removed > 0").count() == 0
+
+
+def test_secrets_without_ids(spark):
+    """Rows without an id are scanned each by its own text; a column named found is replaced."""
+    rows = [(None, f"password = abcdef{k}", "s") for k in range(5)] + [(None, "none here", "s"), (7, "x", "s"), (7, "token=abcdef99", "s")]
+    got = secret_scan.scan(docs(spark, rows).withColumn("found", F.lit(1)).withColumn("can", F.lit(2)))
+    assert sorted((r["text"], len(r["found"]), r["can"]) for r in got.collect()) == sorted((t, int("=" in t), 2) for _, t, _ in rows)
+
+
 @pytest.mark.parametrize("file", ["word_bpe_49k.json"])
 def test_bpe_round_trip(file):
     from tokenizers import Tokenizer
@@ -351,6 +383,94 @@ def test_fences_adapt(spark):
     assert clean.kept.mean() > 0.98 and junk.kept.mean() < 0.02
 
 
+def plain_pipeline(con, rows):
+    """Stages one to four by other means: SQL for the quality rules, plain Python for the rest; rows are (doc_id, text, lang, source, n_chars)."""
+    from stopseq.llm import oracles
+
+    con.sql("create or replace table documents(doc_id bigint, text varchar, lang varchar, source varchar, n_chars bigint)")
+    con.executemany("insert into documents values (?, ?, ?, ?, ?)", rows)
+    good = {r[0] for r in con.sql(f"select doc_id from ({oracles.OP2}) where kept").fetchall()}
+    rows = [r for r in rows if r[0] in good]
+    steps = [rows]
+    bare = lambda x: x.strip(" \t\n\x0b\x0c\r")
+    sites, first = {}, {}
+    for i, t, _, s, _ in rows:
+        for x in filter(None, map(bare, t.split("\n"))):
+            sites.setdefault(x, set()).add(s)
+            first[x] = min(first.get(x, i), i)
+    out = []
+    for i, t, lang, s, n in rows:
+        left = "\n".join(x for x in t.split("\n") if not bare(x) or len(sites[bare(x)]) < 10 or first[bare(x)] == i)
+        if left == t or bare(left):
+            out.append((i, left, lang, s, n if left == t else len(left)))
+    rows = out
+    steps.append(rows)
+    sets = {}
+    for i, t, *_ in rows:
+        w = re.sub("[A-Z]", lambda m: m[0].lower(), t).split()
+        sets[i] = {tuple(w[k:k + 5]) for k in range(max(1, len(w) - 4))}
+    root = {i: i for i in sets}
+
+    def find(x):
+        return x if root[x] == x else find(root[x])
+
+    for a, b in combinations(sorted(sets), 2):
+        if 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b]):
+            p, q = sorted((find(a), find(b)))
+            root[q] = p
+    rows = [r for r in rows if find(r[0]) == r[0]]
+    steps.append(rows)
+    out = []
+    for i, t, lang, s, n in rows:
+        spans = sorted((m.start(), m.end()) for r in secret_scan.RULES for m in re.finditer(r.pattern, t, re.A | (re.I if r.any_case else 0)) if len(m[r.group]) >= r.least)
+        text, at = "", 0
+        while spans:
+            a, b = spans.pop(0)
+            while spans and spans[0][0] <= b:
+                b = max(b, spans.pop(0)[1])
+            text, at = text + t[at:a] + "[secret]", b
+        text += t[at:]
+        out.append((i, text, lang, s, n if at == 0 else len(text)))
+    return [*steps, out]
+
+
+def test_pipeline_brute_force(spark):
+    """Every stage on its own input, and the packed pieces, against plain Python, SQL and the public tokenizer; ids are distinct here."""
+    import duckdb
+    from tokenizers import Tokenizer
+
+    import corpus_pipeline
+
+    src = spark.read.parquet(f"{SF}/documents.parquet").select("doc_id", "text", "lang", "source", "n_chars")
+    rows = [tuple(r) for r in src.collect()]
+    long = "\n".join(f"Plain words number {k} stand in this line, and it ends here." for k in range(40))
+    rows += [(9000 + k, f"{long}\nCommon footer line.\n" + (f"My password = hunter{k}22 and AKIA{'B' * 16}." if k % 3 == 0 else ""), "en", f"t{k}", 5) for k in range(12)]
+    rows += [(9100, None, "en", "t0", None), (9101, "", None, None, 0), (9102, "\t", "en", None, 1), (9103, "Common footer line.\n" * 30, "en", "t1", 1)]
+    d = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").withColumn("kept", F.lit(1)).withColumn("n_removed", F.lit("x"))
+    want = plain_pipeline(duckdb.connect(), rows)
+    for k, (name, stage) in enumerate(corpus_pipeline.STAGES[:-1]):
+        d = stage(spark, d, SF).cache()
+        assert d.columns == ["doc_id", "text", "lang", "source", "n_chars"]
+        assert sorted(map(tuple, d.collect()), key=repr) == sorted(want[k], key=repr), name
+    packed = corpus_pipeline.STAGES[-1][1](spark, d, SF).toPandas()
+    lib = Tokenizer.from_file(packing.BYTE_FILE)
+    for i, t, *_ in want[-1]:
+        ids = [*lib.encode(t, add_special_tokens=False).ids, 2]
+        own = packed[packed.doc_id == i].sort_values("piece")
+        assert [zlib.crc32(struct.pack(f"<{n}I", *ids[s:s + n])) for s, n in zip(own.start, own.length)] == own.ids_crc32.tolist() and own.length.sum() == len(ids)
+    assert packed.doc_id.nunique() == len(want[-1]) and packed.groupby("sequence_id").length.sum().max() <= 1024
+
+
+def test_pipeline_of_empty_tables(spark):
+    import corpus_pipeline
+
+    d = docs(spark, [(1, None, "a"), (2, "", None), (None, " \n", "b")])
+    for empty in (d, d.where(F.lit(False))):
+        for _, stage in corpus_pipeline.STAGES:
+            empty = stage(spark, empty, SF)
+        assert empty.count() == 0
+
+
 def test_pipeline_stages(spark):
     import corpus_pipeline
 

@@ -275,6 +275,23 @@ def test_embeddings(spark):
     assert all((got[i]["n_links"], got[i]["component_id"], got[i]["kept"]) == (0, i, True) for i, *_ in odd)
 
 
+def test_embeddings_dense_cell(spark):
+    """A cell of many near-equal but different vectors in several blocks, repeated rows, huge and tiny norms, and an empty table."""
+    r = np.random.default_rng(3)
+    base = r.standard_normal(48)
+    rows = [(i, ((base + 0.15 * r.standard_normal(48)) * r.choice([1e-30, 1, 1e18])).astype(np.float32).tolist(), 1) for i in range(1300)] + [(5000, base.astype(np.float32).tolist(), 1)] * 3
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int")
+    got = sorted((x["vec_id"], x["n_links"], x["component_id"]) for x in embedding_dedup.dedup(df).collect())
+    x = np.array([np.float32(v).astype(float) for _, v, _ in rows])
+    u = x / np.linalg.norm(x, axis=1, keepdims=True)
+    cos = u @ u.T
+    sure = (np.abs(cos - 0.98) > 1e-12).all()
+    link = cos >= 0.98
+    np.fill_diagonal(link, False)
+    assert sure and 1000 < link.sum() and [g[1] for g in got] == [int(n) for _, n in sorted((rows[k][0], link[k].sum()) for k in range(len(rows)))]
+    assert embedding_dedup.dedup(df.where("vec_id < 0")).count() == 0
+
+
 def test_unbiased_estimate():
     r = np.random.default_rng(5)
     x = r.standard_normal((4000, 64))
@@ -285,7 +302,10 @@ def test_unbiased_estimate():
     rotated = q @ embedding_dedup.rotation(64, 0)
     true = np.einsum("ij,ij->i", q, x)
     assert abs((np.einsum("ij,ij->i", rotated, code) / factor - true).mean()) < 0.01
-    assert (embedding_dedup.upper_bounds(rotated, code, factor) >= true).mean() > 0.999
+    assert (embedding_dedup.upper_bounds(rotated, 0, code, factor) >= true).mean() > 0.999
+    small, scale, slack = embedding_dedup.rounded(rotated)
+    exact, near = np.einsum("ij,ij->i", rotated, code), np.einsum("ij,ij->i", small * scale[:, None], code)
+    assert (np.abs(exact - near) <= slack).all() and slack.max() < 0.02
 
 
 def test_html(spark):

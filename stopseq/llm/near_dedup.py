@@ -14,11 +14,12 @@ intersection / union reaches `THRESHOLD` (the pipeline's stage: `STAGE_THRESHOLD
    the signature in batches and stops as soon as the posterior probability (uniform
    prior) that the similarity reaches the threshold falls below `MISS`.
    Each class's best survivor is verified exactly on full sets.
-4. Components of these links. Buckets that still hold two components are compared
-   whole, in blocks of `BLOCK` members: each pair across components once, in the first
-   bucket it shares. A first pass over signatures names the members with a surviving
+4. Components of these links. Buckets that still hold two components are compared: members outside the bucket's
+   largest component visit all of its members, each pair across components once, in the first
+   bucket it shares. Hosts and visitors come in blocks of `BLOCK` members or `BLOCK_SHINGLES` shingles, so a bucket of n members with m
+   visitors costs m * n / BLOCK rows, not n * n / BLOCK. A first pass over signatures and set sizes names the members with a surviving
    partner, a second brings their texts to the same blocks and verifies
-   survivors exactly there. Blocks return members and links that join components, never
+   survivors exactly there. Blocks return links that join components, never
    all pairs. Pairs inside a component can't change it, so leaving them out loses nothing.
 
 Null and empty texts, and texts without words, have no shingle and stay alone.
@@ -46,7 +47,7 @@ STAGE_THRESHOLD = (80, 100)
 BANDS, ROWS = 32, 5
 BATCH = 32
 MISS = 1e-6
-BLOCK = 256
+BLOCK, BLOCK_SHINGLES = 256, 1 << 20
 #: Up to so many ids (8 bytes each) are broadcast; more are joined by shuffle.
 BROADCAST_IDS = 1_000_000
 
@@ -176,35 +177,44 @@ def _verified(threshold):
     return run
 
 
-BLOCK_ROW = "bucket long, band int, lo long, hi long, blk long, comp long, cls long, sig binary"
+BLOCK_ROW = "bucket long, band int, host long, visit long, guest boolean, comp long, cls long, size long, sig binary, big long"
 _BLOCK_COLUMNS = [x.split()[0] for x in BLOCK_ROW.split(", ")]
+_CELL = ["bucket", "host", "visit"]
+_KINDS = {"long": pa.int64(), "int": pa.int32(), "boolean": pa.bool_(), "binary": pa.binary()}
+_BLOCK_SCHEMA = pa.schema([(n, _KINDS[k]) for n, k in (x.split() for x in BLOCK_ROW.split(", "))])
 
 
 def _blocks(batches, columns):
-    """Rows of each (bucket, lo, hi), which arrive sorted by these."""
+    """Rows of each (bucket, host, visit), which arrive sorted by these; blocks without hosts or guests are left out."""
     key, rows = None, []
+
+    def full():
+        return any(r[4] for r in rows) and not all(r[4] for r in rows)
+
     for b in batches:
         for r in zip(*(b.column(c).to_pylist() for c in columns)):
             if (r[0], r[2], r[3]) != key:
-                if len(rows) > 1:
+                if full():
                     yield rows
                 key, rows = (r[0], r[2], r[3]), []
             rows.append(r)
-    if len(rows) > 1:
+    if full():
         yield rows
 
 
 def _partners(rows, threshold):
-    """(i, the rows that it must be compared with exactly) for each row of a block pair."""
-    band, lo, hi = rows[0][1:4]
-    blk, comp, cls = (np.array([r[k] for r in rows]) for k in (4, 5, 6))
-    sig = np.frombuffer(b"".join(r[7] for r in rows), dtype=np.uint32).reshape(len(rows), BANDS * ROWS)
+    """(i, the hosts that it must be compared with exactly) for each guest of a block."""
+    band = rows[0][1]
+    guest, comp, cls, size = (np.array([r[k] for r in rows]) for k in (4, 5, 6, 7))
+    sig = np.frombuffer(b"".join(r[8] for r in rows), dtype=np.uint32).reshape(len(rows), BANDS * ROWS)
     head = sig[:, :band * ROWS].reshape(len(rows), band, ROWS)
-    right = np.flatnonzero(blk == hi)
-    for i in np.flatnonzero(blk == lo):
-        other = right[(comp[right] != comp[i]) & (cls[right] != cls[i])]
-        if lo == hi:
-            other = other[other > i]
+    hosts = np.flatnonzero(~guest)
+    # Two visitors of one bucket meet twice, as guest and as host; the smaller one is the guest.
+    big = rows[0][9]
+    for i in np.flatnonzero(guest):
+        ok = (comp[hosts] != comp[i]) & ((comp[hosts] == big) | (cls[hosts] > cls[i]))
+        small, large = np.minimum(size[hosts], size[i]), np.maximum(size[hosts], size[i])
+        other = hosts[ok & (threshold[1] * small >= threshold[0] * large)]
         if len(other):
             alive, _ = survivors(np.broadcast_to(sig[i], (len(other), sig.shape[1])), sig[other], threshold)
             other = other[alive]
@@ -223,30 +233,50 @@ def _involved(threshold):
     return run
 
 
-_BLOCK_SCHEMA = pa.schema([("bucket", pa.int64()), ("band", pa.int32()), ("lo", pa.int64()), ("hi", pa.int64()), ("blk", pa.int64()), ("comp", pa.int64()), ("cls", pa.int64()), ("sig", pa.binary())])
-
-
 def _linked(threshold):
-    """Pairs of components that a link of a block pair joins, without those that it has joined already."""
+    """Pairs of components that a link of a block joins, without those that it has joined already."""
     def run(batches):
         for rows in _blocks(batches, [*_BLOCK_COLUMNS, "text"]):
-            sets, root, out = [kernels.shingles(r[8].encode()) for r in rows], {}, []
+            sets, root, out = {}, {}, []
 
             def find(x):
                 while root.get(x, x) != x:
                     x = root[x]
                 return x
 
+            def shingles(k):
+                if k not in sets:
+                    sets[k] = kernels.shingles(rows[k][-1].encode())
+                return sets[k]
+
             for i, other in _partners(rows, threshold):
                 for j in other:
                     x, y = find(rows[i][5]), find(rows[j][5])
-                    if x != y and reaches(sets[i], sets[j], threshold):
+                    if x != y and reaches(shingles(i), shingles(j), threshold):
                         root[max(x, y)] = min(x, y)
                         out.append((rows[i][5], rows[j][5]))
             yield pa.RecordBatch.from_arrays([pa.array([x[k] for x in out], pa.int64()) for k in (0, 1)], names=["a", "b"])
     return run
 
 
+def _dealt(placed: DataFrame, sigs: DataFrame, scratch: Scratch) -> DataFrame:
+    """BLOCK_ROW of placed(bucket, band, cls, comp) for the buckets of several components: hosts in each block of visitors, visitors in each block of hosts."""
+    mixed = placed.groupBy("bucket").agg(F.min("comp").alias("x"), F.max("comp").alias("y")).where("x <> y").select("bucket", fresh_key("bucket").alias("k"))
+    open_ = placed.withColumn("k", fresh_key("bucket")).join(mixed, ["bucket", "k"]).join(sigs.select("cls", "size"), "cls").select("bucket", "band", "cls", "comp", "size")
+    open_ = scratch.save(open_, "open")
+    per = open_.groupBy("bucket", "comp").agg(F.count("*").alias("n"), F.sum("size").alias("size"))
+    blocks = lambda n, size: F.ceil(F.greatest(n / BLOCK, size / BLOCK_SHINGLES, F.lit(1.0)))
+    whole = per.groupBy("bucket").agg(F.max(F.struct("n", "comp", "size")).alias("most"), F.sum("n").alias("n"), F.sum("size").alias("size"))
+    whole = whole.select("bucket", F.col("most.comp").alias("big"), blocks(F.col("n"), F.col("size")).alias("hosts"), blocks(F.col("n") - F.col("most.n"), F.col("size") - F.col("most.size")).alias("visits"), fresh_key("bucket").alias("k"))
+    rows = open_.withColumn("k", fresh_key("bucket")).join(whole, ["bucket", "k"]).drop("k")
+    block = lambda n, salt: F.pmod(F.xxhash64("cls", F.lit(salt)), F.col(n))
+    every = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), F.col(n) - 1))
+    cols = ["bucket", "band", "host", "visit", "guest", "comp", "cls", "size", "big"]
+    hosts = rows.withColumn("host", block("hosts", 1)).withColumn("visit", every("visits")).withColumn("guest", F.lit(False)).select(cols)
+    guests = rows.where("comp <> big").withColumn("visit", block("visits", 2)).withColumn("host", every("hosts")).withColumn("guest", F.lit(True)).select(cols)
+    return hosts.unionByName(guests)
+
+
 def classify(docs: DataFrame, threshold: tuple[int, int] = THRESHOLD) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept) for every row of docs(doc_id, text)."""
     spark = docs.sparkSession
@@ -256,7 +286,7 @@ def classify(docs: DataFrame, threshold: tuple[int, int] = THRESHOLD) -> DataFra
     # One class per distinct set, named by its smallest doc_id.
     first = signed.where("set_key is not null").groupBy("set_key").agg(F.min("doc_id").alias("cls"))
     sigs = scratch.save(signed.join(first.where("cls is not null").select(F.col("cls").alias("doc_id"), F.col("set_key").alias("of")), "doc_id")
-                        .where("set_key = of").select(F.col("doc_id").alias("cls"), "sig").dropDuplicates(["cls", "sig"]), "sigs")
+                        .where("set_key = of").select(F.col("doc_id").alias("cls"), F.col("n_shingles").alias("size"), "sig").dropDuplicates(["cls", "sig"]), "sigs")
     buckets = sigs.mapInArrow(_banded, "bucket long, band int, cls long")
     shared = buckets.groupBy("bucket").agg(F.count("*").alias("n")).where("n > 1").withColumn("k", fresh_key("bucket"))
     members = scratch.save(buckets.withColumn("k", fresh_key("bucket")).join(shared, ["bucket", "k"]).select("bucket", "band", "cls", "n"), "members")
@@ -279,18 +309,13 @@ def classify(docs: DataFrame, threshold: tuple[int, int] = THRESHOLD) -> DataFra
     links = scratch.save(best.join(a, "a").join(b, "b").mapInArrow(_verified(threshold), "a long, b long"), "star-links")
     comps = scratch.save(components(links, scratch, "star-cc"), "star-comps")
 
-    placed = members.join(comps.withColumnRenamed("id", "cls"), "cls", "left").select("bucket", "band", "cls", "n", F.coalesce("component", "cls").alias("comp"))
+    placed = members.join(comps.withColumnRenamed("id", "cls"), "cls", "left").select("bucket", "band", "cls", F.coalesce("component", "cls").alias("comp"))
     placed = scratch.save(placed, "placed")
-    mixed = placed.groupBy("bucket").agg(F.min("comp").alias("x"), F.max("comp").alias("y")).where("x <> y").select("bucket", fresh_key("bucket").alias("k"))
-    # Members of a bucket fall into ceil(n / BLOCK) blocks; each meets every block, itself included.
-    blocks = F.ceil(F.col("n") / BLOCK)
-    open_ = placed.withColumn("k", fresh_key("bucket")).join(mixed, ["bucket", "k"]).join(sigs, "cls").withColumn("blocks", blocks).withColumn("blk", F.pmod(F.xxhash64("cls"), "blocks"))
-    dealt = open_.withColumn("other", F.explode(F.expr("sequence(0L, blocks - 1)"))).select(
-        "bucket", "band", F.least("blk", "other").alias("lo"), F.greatest("blk", "other").alias("hi"), "blk", "comp", "cls", "sig")
 
     def by_block(df: DataFrame) -> DataFrame:
-        return df.repartition("bucket", "lo", "hi").sortWithinPartitions("bucket", "lo", "hi")
+        return df.repartition(*_CELL).sortWithinPartitions(*_CELL)
 
+    dealt = _dealt(placed, sigs, scratch).join(sigs.select("cls", "sig"), "cls").select(*_BLOCK_COLUMNS)
     involved = scratch.save(by_block(dealt).mapInArrow(_involved(threshold), BLOCK_ROW), "involved")
     rest = by_block(involved.join(texts_of(involved, "rest"), "cls").select(*_BLOCK_COLUMNS, "text")).mapInArrow(_linked(threshold), "a long, b long")
     # Components are named by their smallest class, so joining them is a smaller graph of the same kind.

@@ -74,6 +74,50 @@ def test_stage_keeps_one_row_of_each_group(spark):
     assert sorted(got, key=repr) == sorted([(2, text("a")), (2, text("b")), (None, text("c")), (None, text("d")), (5, ""), (6, None)], key=repr)
 
 
+def test_block_rows_of_a_mixed_bucket(spark):
+    """One foreign member in a bucket of thousands visits its blocks; the members stay once each, and every pair across components meets once."""
+    n = 5000
+    scratch = near_dedup.Scratch(spark, "t")
+    sigs = spark.range(n + 3).select(F.col("id").alias("cls"), F.lit(50).cast("long").alias("size"))
+    one = spark.range(n + 1).select(F.lit(7).cast("long").alias("bucket"), F.lit(0).alias("band"), F.col("id").alias("cls"), F.when(F.col("id") < n, 0).otherwise(F.col("id")).cast("long").alias("comp"))
+    rows = near_dedup._dealt(one, sigs, scratch)
+    assert rows.count() <= n + 1 + -(-n // near_dedup.BLOCK) + 2
+    # Three small components beside a large one, in few blocks.
+    few = spark.createDataFrame([(7, 0, c, 0 if c < 600 else c // 3) for c in range(607)], "bucket long, band int, cls long, comp long")
+    cells = {}
+    for r in near_dedup._dealt(few, spark.range(700).select(F.col("id").alias("cls"), F.lit(50).cast("long").alias("size")), scratch).collect():
+        cells.setdefault((r["host"], r["visit"]), []).append(r)
+    met = [tuple(sorted((g["cls"], h["cls"]))) for rs in cells.values() for g in rs if g["guest"] for h in rs if not h["guest"] and h["comp"] != g["comp"] and (h["comp"] == g["big"] or h["cls"] > g["cls"])]
+    comp = {c: 0 if c < 600 else c // 3 for c in range(607)}
+    assert sorted(met) == sorted((a, b) for a, b in combinations(range(607), 2) if comp[a] != comp[b])
+
+
+def test_near_dedup_crowded_bucket(spark):
+    """Thousands of near copies of one text, and a few texts that share buckets with them but are linked otherwise or not at all."""
+    r = random.Random(11)
+    base = [f"w{k}" for k in range(80)]
+
+    def changed(words, n):
+        words = list(words)
+        for k in r.sample(range(80), n):
+            words[k] = f"x{r.randrange(10**6)}"
+        return " ".join(words)
+
+    rows = [(i, changed(base, 1), "s") for i in range(700)] + [(1000 + i, changed(base, r.choice((2, 3, 4))), "s") for i in range(60)]
+    got = {x["doc_id"]: x["component_id"] for x in near_dedup.classify(docs(spark, rows)).collect()}
+    sets = {i: {tuple(w[k:k + 5]) for k in range(76)} for i, t, _ in rows for w in [t.split()]}
+    root = {i: i for i in sets}
+
+    def find(x):
+        return x if root[x] == x else find(root[x])
+
+    for a, b in combinations(sorted(sets), 2):
+        if find(a) != find(b) and 100 * len(sets[a] & sets[b]) >= 85 * len(sets[a] | sets[b]):
+            p, q = sorted((find(a), find(b)))
+            root[q] = p
+    assert got == {i: find(i) for i in sets} and len(set(got.values())) > 1
+
+
 def test_bayes_bounds():
     """The tail is that of the posterior, and bounds rise with the number compared."""
     rule = near_dedup.least_matches(85, 100)

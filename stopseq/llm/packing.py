@@ -4,11 +4,13 @@ Documents are tokenised, ended by one id and, where longer than a sequence, cut
 pieces of full length behind a shorter first piece. Full pieces are sequences; only the
 first pieces are packed. Their lengths form a histogram of fewer than
 `CAPACITY` numbers, and that is all the driver sees, whatever the corpus. On it the search
-works: the longest piece left opens a bin, the undominated fillings around it are
-enumerated (a filling is dominated by one whose items can hold its own),
-the one of least waste first, and a filling is applied as often as counts
-allow. Branches end where the waste so far plus the least possible rest can't beat the incumbent, which starts as
-best-fit decreasing. `NODES` bounds the search; the incumbent is always a full solution.
+works towards a number of bins below the incumbent, which starts as best-fit decreasing, from a lower bound upwards. That number
+leaves so much waste in all and no more: the longest piece left opens a bin, the undominated fillings around it are
+made one by one, least waste first and long pieces first, and a branch ends where no filling's waste is left to spend. A filling is
+dominated if some of its pieces can give way to one longer unused piece that holds them and still fits. It is
+applied as often as counts and waste allow, then, if that fails, once. Nothing is left out of the enumeration; `NODES` bounds the
+search for each number of bins; these are the lower bound + 0, 1, 3, 7, ..., so the driver's work has
+a bound that doesn't grow with the corpus. The incumbent is always a full solution.
 The plan, at most one row per length and filling, goes to the executors, where each
 piece finds its place from its rank among pieces of its length. Ranks come from counts per
 (chunk, length), so no length meets in one task.
@@ -35,8 +37,8 @@ from .common import Scratch, table
 BYTE_FILE = _tokenizer_assets.path("byte_bpe_50k.json")
 CAPACITY = 1024
 END_ID = 2
-NODES = 20_000
-FILLINGS = 200
+#: Steps of the search for each number of bins, besides three for every two lengths.
+NODES = 500
 _FULL = 1 << 62
 
 
@@ -116,92 +118,130 @@ def best_fit(counts: dict[int, int], capacity: int) -> list[tuple[Filling, int]]
     return plan
 
 
-def fillings(left: dict[int, int], sizes: list[int], room: int, most: int = FILLINGS) -> list[Filling]:
-    """Undominated sets of pieces for a room, least waste first.
+def dominated(parts: Filling, waste: int, left: dict[int, int], sizes: list[int]) -> bool:
+    """Whether one unused piece can take the place of one shorter piece, or of several that it holds, and still fits. Sums are bits of a number."""
+    used = dict(parts)
+    whole, several = 1, 0
+    for s, n in parts:
+        for _ in range(n):
+            several |= (whole & ~1) << s | several
+            whole |= whole << s
+    for t in sizes:
+        if left[t] <= used.get(t, 0):
+            continue
+        if t <= waste or any(s < t <= s + waste for s, _ in parts):
+            return True
+        low = max(t - waste, 1)
+        if several >> low & ((1 << (t - low + 1)) - 1):
+            return True
+    return False
+
+
+def fillings(left: dict[int, int], sizes: list[int], room: int, spare: int):
+    """(waste, parts) of the undominated sets of pieces for a room that waste at most `spare`: least waste first, then long pieces first, made one by one."""
+    sizes = [s for s in sizes if s <= room and left[s]]
+    full = (1 << (room + 1)) - 1
+    # reach[k] has bit n set where pieces of sizes[k:] can fill exactly n.
+    reach = [1] * (len(sizes) + 1)
+    for k in range(len(sizes) - 1, -1, -1):
+        s, bits, more, step = sizes[k], reach[k + 1], min(left[sizes[k]], room // sizes[k]), 1
+        while more:
+            take = min(step, more)
+            bits |= bits << take * s & full
+            more, step = more - take, 2 * step
+        reach[k] = bits
+
+    def exact(k: int, need: int):
+        if not need:
+            yield ()
+            return
+        while reach[k] >> need & 1:
+            s = sizes[k]
+            k += 1
+            for n in range(min(left[s], need // s), 0, -1):
+                if reach[k] >> need - n * s & 1:
+                    for rest in exact(k, need - n * s):
+                        yield ((s, n), *rest)
+
+    for waste in range(min(spare, room) + 1):
+        if reach[0] >> room - waste & 1:
+            for parts in exact(0, room - waste):
+                if not dominated(parts, waste, left, sizes):
+                    yield waste, parts
+
+
+def lower_bound(counts: dict[int, int], capacity: int) -> int:
+    """Bins that any packing needs: pieces over half a bin each open one, and the rest fills what these leave, whatever small pieces are left out."""
+    best = -(-sum(s * n for s, n in counts.items()) // capacity)
+    for k in {0, *(s for s in counts if 2 * s <= capacity)}:
+        alone = sum(n for s, n in counts.items() if s > capacity - k)
+        big = {s: n for s, n in counts.items() if capacity - k >= s and 2 * s > capacity}
+        rest = sum(s * n for s, n in counts.items() if k <= s and 2 * s <= capacity) - sum((capacity - s) * n for s, n in big.items())
+        best = max(best, alone + sum(big.values()) + max(0, -(-rest // capacity)))
+    return best
 
-    A set is dropped if a piece can be swapped for a longer unused one that still fits, or
-    another piece added: that set dominates it.
-    """
-    found: list[tuple[int, Filling]] = []
-    steps = 0
 
-    def grow(at: int, room: int, parts: list[tuple[int, int]]) -> None:
-        nonlocal steps
-        steps += 1
-        if len(found) >= most or steps > 20 * most:
-            return
-        at = next((k for k in range(at, len(sizes)) if sizes[k] <= room and left[sizes[k]]), None) if room else None
-        if at is None:
-            used = dict(parts)
-            for s, n in parts:
-                if any(s < t <= s + room and left[t] > used.get(t, 0) for t in sizes):
-                    return
-            if room and any(t <= room and left[t] > used.get(t, 0) for t in sizes):
+def _search(counts: dict[int, int], capacity: int, bins: int, nodes: int) -> list[tuple[Filling, int]] | None:
+    """A plan of at most `bins` bins, None if there is none or the nodes end."""
+    left, spare, rest = dict(counts), bins * capacity - sum(s * n for s, n in counts.items()), sum(counts.values())
+    order = sorted(left, reverse=True)
+    plan: list[tuple[Filling, int, int]] = []  # filling, how often, its waste
+
+    def choices(first: int):
+        """(filling, how often, waste) around the longest piece left."""
+        top = next(k for k in range(first, len(order)) if left[order[k]])
+        size = order[top]
+        left[size] -= 1
+        made = fillings(left, order[top:], capacity - size, spare)
+        left[size] += 1
+        while True:
+            left[size] -= 1
+            waste, parts = next(made, (None, None))
+            left[size] += 1
+            if parts is None:
                 return
-            found.append((room, tuple(parts)))
-            return
-        s = sizes[at]
-        for n in range(min(left[s], room // s), -1, -1):
-            grow(at + 1, room - n * s, [*parts, (s, n)] if n else parts)
-            if found and found[-1][0] == 0 and len(found) >= most // 4:
-                return
-
-    grow(0, room, [])
-    return [f for _, f in sorted(found, key=lambda x: (x[0], tuple(-s for s, _ in x[1])))]
+            need = dict(parts)
+            need[size] = need.get(size, 0) + 1
+            filling = tuple(sorted(need.items(), reverse=True))
+            times = min(left[s] // n for s, n in filling)
+            times = min(times, spare // waste) if waste else times
+            for t in dict.fromkeys((times, 1)):
+                yield top, filling, t, waste
+
+    stack = [choices(0)]
+    for _ in range(nodes + 3 * len(counts) // 2):
+        found = next(stack[-1], None)
+        if found is None:
+            stack.pop()
+            if not stack:
+                return None
+            filling, t, waste = plan.pop()
+            for s, n in filling:
+                left[s] += n * t
+            rest, spare = rest + t * sum(n for _, n in filling), spare + t * waste
+            continue
+        top, filling, t, waste = found
+        for s, n in filling:
+            left[s] -= n * t
+        rest, spare = rest - t * sum(n for _, n in filling), spare - t * waste
+        plan.append((filling, t, waste))
+        if not rest:
+            return [(f, n) for f, n, _ in plan]
+        stack.append(choices(top))
+    return None
 
 
 def complete(counts: dict[int, int], capacity: int = CAPACITY, nodes: int = NODES) -> list[tuple[Filling, int]]:
     """Fewest bins found for a histogram {length: count}: [(filling, how often)]."""
     counts = {s: n for s, n in counts.items() if n}
     best = best_fit(counts, capacity)
-    fewest = sum(n for _, n in best)
-    total = sum(s * n for s, n in counts.items())
-    least = -(-total // capacity)
-    spent = 0
-
-    def search(left: dict[int, int], bins: int, rest: int, plan: list) -> bool:
-        """True once the search should end."""
-        nonlocal best, fewest, spent
-        spent += 1
-        if not rest:
-            if bins < fewest:
-                best, fewest = list(plan), bins
-            return fewest == least
-        if bins + -(-rest // capacity) >= fewest:
-            return False
-        sizes = sorted((s for s, n in left.items() if n), reverse=True)
-        top = sizes[0]
-        left[top] -= 1
-        around = fillings(left, [s for s in sizes if left[s]], capacity - top)
-        left[top] += 1
-        for f in around or [()]:
-            need = dict(f)
-            need[top] = need.get(top, 0) + 1
-            filling = tuple(sorted(need.items(), reverse=True))
-            times = min(left[s] // n for s, n in filling)
-            used = sum(s * n for s, n in filling)
-            # Applied as often as it goes, then, if that fails, once, which leaves the other choices open.
-            for t in dict.fromkeys((times, 1)):
-                for s, n in filling:
-                    left[s] -= n * t
-                plan.append((filling, t))
-                done = search(left, bins + t, rest - used * t, plan)
-                plan.pop()
-                for s, n in filling:
-                    left[s] += n * t
-                if done or spent > nodes:
-                    return True
-        return False
-
-    if fewest > least:
-        import sys
-
-        deep = sys.getrecursionlimit()
-        sys.setrecursionlimit(max(deep, 20_000))
-        try:
-            search(dict(counts), 0, total, [])
-        finally:
-            sys.setrecursionlimit(deep)
+    fewest, least = sum(n for _, n in best), lower_bound(counts, capacity)
+    bins, step = least, 1
+    while bins < fewest:
+        plan = _search(counts, capacity, bins, nodes)
+        if plan is not None:
+            return plan
+        bins, step = bins + step, 2 * step
     return best
 
 

@@ -5,7 +5,7 @@ import random
 import re
 import struct
 import zlib
-from itertools import combinations
+from itertools import combinations, product
 
 import numpy as np
 from stopseq import _tokenizer_assets
@@ -257,6 +257,47 @@ def test_bin_completion_is_optimal_on_small_cases():
         assert used == counts and sum(n for _, n in plan) == best(sizes, [], 20)
 
 
+def test_fillings_are_the_undominated_ones():
+    """All sets that fit, less those that a set of the same room dominates: pieces of one can be put into pieces of the other, some left over."""
+    from functools import lru_cache
+
+    r = random.Random(6)
+
+    @lru_cache(maxsize=None)
+    def holds(big, small):
+        """Whether pieces `small` can be put into pieces `big`."""
+        if not small:
+            return True
+        return any(b >= small[0] and holds(tuple(sorted(big[:i] + big[i + 1:] + (b - small[0],), reverse=True)), small[1:]) for i, b in enumerate(big))
+
+    for _ in range(60):
+        left = {s: r.randint(1, 2) for s in r.sample(range(2, 14), 5)}
+        room, sizes = r.randint(6, 22), sorted(left, reverse=True)
+        sets = {tuple(sorted((s for s, n in zip(sizes, k) for _ in range(n)), reverse=True)) for k in product(*(range(left[s] + 1) for s in sizes))}
+        sets = {x for x in sets if sum(x) <= room}
+        best = {x for x in sets if not any(x != y and holds(y, x) for y in sets)}
+        got = [(w, tuple(s for s, n in f for _ in range(n))) for w, f in packing.fillings(dict(left), sizes, room, room)]
+        assert [w for w, _ in got] == sorted(w for w, _ in got) and all(room - sum(x) == w for w, x in got) and len(got) == len(set(got))
+        assert best <= {x for _, x in got} <= sets
+        # Replacing by one piece at a time finds nearly all dominance; what it leaves is sets dominated by several pieces at once.
+        assert len(got) <= len(best) + 2
+
+
+def test_search_beats_best_fit():
+    """Best-fit decreasing needs three bins here, the search two; on 40 random histograms it is never worse and often better; no bound is passed."""
+    assert sum(n for _, n in packing.best_fit({6: 1, 5: 1, 3: 1, 2: 3}, 10)) == 3 and sum(n for _, n in packing.complete({6: 1, 5: 1, 3: 1, 2: 3}, 10)) == 2
+    r, better = random.Random(5), 0
+    for _ in range(40):
+        counts = {}
+        for s in (r.randint(100, 700) for _ in range(r.choice((30, 60)))):
+            counts[s] = counts.get(s, 0) + 1
+        plan, first = packing.complete(counts), sum(n for _, n in packing.best_fit(counts, 1024))
+        bins = sum(n for _, n in plan)
+        assert packing.lower_bound(counts, 1024) <= bins <= first and {s: sum(dict(f).get(s, 0) * n for f, n in plan) for s in counts} == counts
+        better += bins < first
+    assert better >= 8
+
+
 def test_warc(spark):
     big = "<p>é" + "x" * 200
     rows = [(3, "u", big), (1, None, big), (2, "a b", "small"), (4, "v", "small"), (5, "w", None), (1, None, big), (6, "z", "\r\n\r\nWARC/1.1\r\n" * 20)]

@@ -9,7 +9,7 @@ leaves so much waste in all and no more: the longest piece left opens a bin, the
 made one by one, least waste first and long pieces first, and a branch ends where no filling's waste is left to spend. A filling is
 dominated if some of its pieces can give way to one longer unused piece that holds them and still fits. It is
 applied as often as counts and waste allow, then, if that fails, once. Nothing is left out of the enumeration; `NODES` bounds the
-search for each number of bins; these are the lower bound + 0, 1, 3, 7, ..., so the driver's work has
+search for each number of bins; these are the lower bound + 0, 1, 3, 7, ... and at last the incumbent's less one, so the driver's work has
 a bound that doesn't grow with the corpus. The incumbent is always a full solution.
 The plan, at most one row per length and filling, goes to the executors, where each
 piece finds its place from its rank among pieces of its length. Ranks come from counts per
@@ -38,7 +38,7 @@ BYTE_FILE = _tokenizer_assets.path("byte_bpe_50k.json")
 CAPACITY = 1024
 END_ID = 2
 #: Steps of the search for each number of bins, besides three for every two lengths.
-NODES = 500
+NODES = 3000
 _FULL = 1 << 62
 
 
@@ -138,7 +138,7 @@ def dominated(parts: Filling, waste: int, left: dict[int, int], sizes: list[int]
 
 
 def fillings(left: dict[int, int], sizes: list[int], room: int, spare: int):
-    """(waste, parts) of the undominated sets of pieces for a room that waste at most `spare`: least waste first, then long pieces first, made one by one."""
+    """(waste, parts) of the undominated sets of pieces for a room that waste at most `spare`: least waste first, then long pieces first, made one by one; parts are None for a dominated set."""
     sizes = [s for s in sizes if s <= room and left[s]]
     full = (1 << (room + 1)) - 1
     # reach[k] has bit n set where pieces of sizes[k:] can fill exactly n.
@@ -166,8 +166,7 @@ def fillings(left: dict[int, int], sizes: list[int], room: int, spare: int):
     for waste in range(min(spare, room) + 1):
         if reach[0] >> room - waste & 1:
             for parts in exact(0, room - waste):
-                if not dominated(parts, waste, left, sizes):
-                    yield waste, parts
+                yield waste, None if dominated(parts, waste, left, sizes) else parts
 
 
 def lower_bound(counts: dict[int, int], capacity: int) -> int:
@@ -188,7 +187,7 @@ def _search(counts: dict[int, int], capacity: int, bins: int, nodes: int) -> lis
     plan: list[tuple[Filling, int, int]] = []  # filling, how often, its waste
 
     def choices(first: int):
-        """(filling, how often, waste) around the longest piece left."""
+        """(place of the longest piece left, filling around it, how often, waste); None for a dominated set, so that it counts as a step."""
         top = next(k for k in range(first, len(order)) if left[order[k]])
         size = order[top]
         left[size] -= 1
@@ -198,8 +197,11 @@ def _search(counts: dict[int, int], capacity: int, bins: int, nodes: int) -> lis
             left[size] -= 1
             waste, parts = next(made, (None, None))
             left[size] += 1
-            if parts is None:
+            if waste is None:
                 return
+            if parts is None:
+                yield None
+                continue
             need = dict(parts)
             need[size] = need.get(size, 0) + 1
             filling = tuple(sorted(need.items(), reverse=True))
@@ -210,8 +212,10 @@ def _search(counts: dict[int, int], capacity: int, bins: int, nodes: int) -> lis
 
     stack = [choices(0)]
     for _ in range(nodes + 3 * len(counts) // 2):
-        found = next(stack[-1], None)
+        found = next(stack[-1], ())
         if found is None:
+            continue
+        if not found:
             stack.pop()
             if not stack:
                 return None
@@ -241,7 +245,7 @@ def complete(counts: dict[int, int], capacity: int = CAPACITY, nodes: int = NODE
         plan = _search(counts, capacity, bins, nodes)
         if plan is not None:
             return plan
-        bins, step = bins + step, 2 * step
+        bins, step = min(bins + step, max(bins + 1, fewest - 1)), 2 * step
     return best
 
 

@@ -276,7 +276,7 @@ def test_fillings_are_the_undominated_ones():
         sets = {tuple(sorted((s for s, n in zip(sizes, k) for _ in range(n)), reverse=True)) for k in product(*(range(left[s] + 1) for s in sizes))}
         sets = {x for x in sets if sum(x) <= room}
         best = {x for x in sets if not any(x != y and holds(y, x) for y in sets)}
-        got = [(w, tuple(s for s, n in f for _ in range(n))) for w, f in packing.fillings(dict(left), sizes, room, room)]
+        got = [(w, tuple(s for s, n in f for _ in range(n))) for w, f in packing.fillings(dict(left), sizes, room, room) if f is not None]
         assert [w for w, _ in got] == sorted(w for w, _ in got) and all(room - sum(x) == w for w, x in got) and len(got) == len(set(got))
         assert best <= {x for _, x in got} <= sets
         # Replacing by one piece at a time finds nearly all dominance; what it leaves is sets dominated by several pieces at once.

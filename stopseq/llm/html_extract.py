@@ -12,7 +12,10 @@ is parsed whole.
 
 Inside a block white space becomes one space; character references are decoded; script, style and
 comments are never text. Blocks of the content label are joined by newlines. Null or empty html and pages without content give "".
-Broken markup never fails: unclosed tags end with the page, stray ends are ignored.
+Broken markup never fails: unclosed elements end with the page, stray ends are ignored, a < that opens no tag is text. A quote in a tag
+closes at the next one of its kind; if there is none, or if a > stands between them and the second is followed by neither white space, / nor >,
+the tag ends at that first >. A tag without > ends with the page. The time is linear in the page's length, whatever its markup: an element's
+ancestors are shared by a chain, and what an element adds to their score is summed once.
 Repeated rows are extracted each; a null url or page_id is passed through. Other columns aren't read.
 """
 
@@ -38,118 +41,191 @@ _VOID = frozenset("area base br col embed hr img input link meta source track wb
 _RAW = frozenset(("script", "style", "template", "svg", "noscript", "iframe", "object"))
 _TEXT_ONLY = frozenset(("title", "textarea"))
 _ENDS_P = frozenset("p div section article header footer nav aside main ul ol li table h1 h2 h3 h4 h5 h6 blockquote pre form fieldset figure dl address hr details menu".split())
-_ENDS = {"li": ("li", ("ul", "ol", "menu")), "dt": ("dt dd", ("dl",)), "dd": ("dt dd", ("dl",)), "tr": ("tr", ("table",)), "td": ("td th", ("tr", "table")), "th": ("td th", ("tr", "table")), "option": ("option", ("select",))}
-_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
+_ENDS = {"li": (("li",), ("ul", "ol", "menu")), "dt": (("dt", "dd"), ("dl",)), "dd": (("dt", "dd"), ("dl",)), "tr": (("tr",), ("table",)), "td": (("td", "th"), ("tr", "table")), "th": (("td", "th"), ("tr", "table")), "option": (("option",), ("select",))}
+_TAG = re.compile(r"/?[a-zA-Z][^\s/>]*")
+_QUOTE = re.compile(r"[\"'>]")
 _NAMES = re.compile(r"(?:^|\s)(class|id|role)\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s>]+)", re.I)
 _WORD = re.compile(r"[a-z]+")
+_LONG_NUMBER = re.compile(r"&#(0*)([0-9]*)")
 
-Block = tuple[str, int, tuple[tuple[str, tuple[str, ...]], ...]]  # text, characters in links, ancestors
+
+class Node:
+    """An open element: its parent, and the features that none of its ancestors has."""
+
+    __slots__ = ("parent", "tag", "new", "score")
+
+    def __init__(self, parent, tag: str, new: tuple[str, ...]):
+        self.parent, self.tag, self.new, self.score = parent, tag, new, None
+
+
+Block = tuple[str, int, Node | None]  # text, characters in links, innermost element
+
+
+def _decoded(text: str) -> str:
+    """Character references decoded; numbers beyond any character become U+FFFD."""
+    if "&" not in text:
+        return text
+    if "&#" in text:
+        text = _LONG_NUMBER.sub(lambda m: "&#" + (m[2] if len(m[2]) < 8 else "1114112") if m[2] else m[0], text)
+    return _html.unescape(text)
+
+
+def _tag_end(page: str, at: int) -> int:
+    """Where the tag whose attributes begin at `at` ends, behind its >."""
+    while m := _QUOTE.search(page, at):
+        if m[0] == ">":
+            return m.end()
+        close = page.find(m[0], m.end())
+        stop = page.find(">", m.end(), close if close >= 0 else len(page))
+        if stop >= 0 and (close < 0 or page[close + 1:close + 2] not in ("", " ", "\t", "\n", "\r", "\f", "/", ">")):
+            return stop + 1
+        if close < 0:
+            return len(page)
+        at = close + 1
+    return len(page)
+
+
+def _tokens(page: str):
+    """(text, None, None) and ("", tag, attributes) in page order; an end's tag begins with /. Text of raw elements comes as ("", tag, text) with a tag of "=" before it."""
+    at, n, begun = 0, len(page), 0
+    lower = None
+    while True:
+        k = page.find("<", at)
+        if k < 0:
+            break
+        m = _TAG.match(page, k + 1)
+        c = page[k + 1:k + 2]
+        if not m and c not in ("!", "?", "/") or c == "/" and not m and page[k + 2:k + 3] != ">":
+            at = k + 1
+            continue
+        if k > begun:
+            yield page[begun:k], None, None
+        if not m:
+            close = page.find("-->", k + 4) if page.startswith("<!--", k) else page.find(">", k + 1)
+            at = begun = n if close < 0 else close + (3 if page.startswith("<!--", k) else 1)
+            continue
+        tag = m[0].lower()
+        at = begun = _tag_end(page, m.end())
+        rest = page[m.end():at].removesuffix(">")
+        yield "", tag, rest
+        if (tag in _RAW or tag in _TEXT_ONLY) and (not rest.rstrip().endswith("/") or tag in ("script", "style")):
+            if lower is None:
+                lower = page.translate(_LOWER)
+            end = lower.find(f"</{tag}", at)
+            while end >= 0 and lower[end + len(tag) + 2:end + len(tag) + 3] not in ("", " ", "\t", "\n", "\r", "\f", "/", ">"):
+                end = lower.find(f"</{tag}", end + 1)
+            inner = page[at:end if end >= 0 else n]
+            close = page.find(">", end) if end >= 0 else -1
+            at = begun = close + 1 if close >= 0 else n
+            yield "", f"={tag}", inner
+    if begun < n:
+        yield page[begun:], None, None
+
+
+_LOWER = {i: i + 32 for i in range(65, 91)}
 
 
 def blocks(page: str) -> list[Block]:
     """Leaf blocks in page order."""
     out: list[Block] = []
-    stack: list[tuple[str, tuple[str, ...]]] = []
+    stack: list[tuple[Node, tuple[str, ...]]] = []
+    where: dict[str, list[int]] = {}  # places of each tag in the stack
+    held: dict[str, int] = {}  # features of the open elements
     parts: list[str] = []
-    linked = links = 0
+    linked = 0
 
     def flush() -> None:
         nonlocal linked
         if parts:
             text = " ".join("".join(parts).split())
             if text:
-                out.append((text, linked, tuple(stack)))
+                out.append((text, linked, stack[-1][0] if stack else None))
             parts.clear()
         linked = 0
 
-    def close(at: int) -> None:
-        nonlocal links
-        links -= sum(t == "a" for t, _ in stack[at:])
-        del stack[at:]
-
-    at, n = 0, len(page)
-    while at < n:
-        m = _TOKEN.search(page, at)
-        text = page[at:m.start() if m else n]
-        if text:
-            text = _html.unescape(text) if "&" in text else text
+    def push(tag: str, names: tuple[str, ...]) -> None:
+        mine = (f"in:{tag}", *(f"name:{w}" for w in names))
+        new = tuple(dict.fromkeys(f for f in mine if not held.get(f)))
+        for f in new:
+            held[f] = 1
+        where.setdefault(tag, []).append(len(stack))
+        stack.append((Node(stack[-1][0] if stack else None, tag, new), new))
+
+    def close(to: int) -> None:
+        while len(stack) > to:
+            node, new = stack.pop()
+            where[node.tag].pop()
+            for f in new:
+                held[f] = 0
+
+    def last(tags: tuple[str, ...]) -> int:
+        return max((where[t][-1] for t in tags if where.get(t)), default=-1)
+
+    for text, tag, rest in _tokens(page):
+        if tag is None:
+            text = _decoded(text)
             parts.append(text)
-            if links:
+            if where.get("a"):
                 linked += len(text.strip())
-        if not m:
-            break
-        at = m.end()
-        if not m[2]:
             continue
-        tag = m[2].lower()
-        if m[1]:
-            k = next((i for i in range(len(stack) - 1, -1, -1) if stack[i][0] == tag), None)
+        if tag[0] == "/":
+            tag = tag[1:]
             if tag in _BREAKS:
                 flush()
-            if k is not None:
-                close(k)
+            if where.get(tag):
+                close(where[tag][-1])
             continue
-        if tag in _RAW or tag in _TEXT_ONLY:
-            if m[3].rstrip().endswith("/") and tag not in ("script", "style"):
-                continue
-            end = re.compile(rf"</{tag}\s*>", re.I).search(page, at)
-            inner = page[at:end.start() if end else n]
-            at = end.end() if end else n
-            if tag in _TEXT_ONLY:
+        if tag[0] == "=":
+            if tag[1:] in _TEXT_ONLY:
                 flush()
-                parts.append(_html.unescape(inner))
-                stack.append((tag, ()))
+                parts.append(_decoded(rest))
+                push(tag[1:], ())
                 flush()
-                stack.pop()
+                close(len(stack) - 1)
+            continue
+        if tag in _RAW or tag in _TEXT_ONLY:
             continue
         if tag == "br":
             parts.append(" ")
             continue
         if tag in _BREAKS:
             flush()
-        if tag in _ENDS_P:
-            k = next((i for i in range(len(stack) - 1, -1, -1) if stack[i][0] == "p"), None)
-            if k is not None:
-                close(k)
+        if tag in _ENDS_P and where.get("p"):
+            close(where["p"][-1])
         if tag in _ENDS:
             own, stop = _ENDS[tag]
-            for i in range(len(stack) - 1, -1, -1):
-                if stack[i][0] in stop:
-                    break
-                if stack[i][0] in own.split():
-                    close(i)
-                    break
-        if tag in _VOID or m[3].endswith("/"):
+            if last(own) > last(stop):
+                close(last(own))
+        if tag in _VOID or rest.endswith("/"):
             continue
-        names = tuple(w for _, v in _NAMES.findall(m[3]) for w in _WORD.findall(v.lower())) if "=" in m[3] else ()
-        stack.append((tag, names))
-        links += tag == "a"
+        push(tag, tuple(w for _, v in _NAMES.findall(rest) for w in _WORD.findall(v.lower())) if "=" in rest else ())
     flush()
     return out
 
 
+def _look(page: list[Block], i: int) -> set[str]:
+    """Features of a block's own text and place."""
+    text, linked, node = page[i]
+    size = len(text)
+    f = {"bias", f"leaf:{node.tag if node else ''}", f"size:{min(int(math.log2(size + 1)), 10)}", f"linked:{min(4, 4 * linked // size)}",
+         "ends" if text[-1] in ".!?…:;\"'”’)»" else "open", f"words:{min(int(math.log2(text.count(' ') + 1)), 8)}"}
+    if "©" in text or "(c)" in text.lower():
+        f.add("copyright")
+    if i == 0:
+        f.add("first")
+    if i == len(page) - 1:
+        f.add("last")
+    return f
+
+
 def features(page: list[Block]) -> list[list[str]]:
-    rows, n = [], len(page)
-    for i, (text, linked, path) in enumerate(page):
-        f = {"bias"}
-        for tag, names in path:
-            f.add(f"in:{tag}")
-            f.update(f"name:{w}" for w in names)
-        if path:
-            f.add(f"leaf:{path[-1][0]}")
-        else:
-            f.add("leaf:")
-        size = len(text)
-        f.add(f"size:{min(int(math.log2(size + 1)), 10)}")
-        f.add(f"linked:{min(4, 4 * linked // size)}")
-        f.add("ends" if text[-1] in ".!?…:;\"'”’)»" else "open")
-        if "©" in text or "(c)" in text.lower():
-            f.add("copyright")
-        f.add(f"words:{min(int(math.log2(text.count(' ') + 1)), 8)}")
-        if i == 0:
-            f.add("first")
-        if i == n - 1:
-            f.add("last")
+    """All features of each block, for training."""
+    rows = []
+    for i, (_, _, node) in enumerate(page):
+        f = _look(page, i)
+        while node:
+            f.update(node.new)
+            node = node.parent
         rows.append(sorted(f))
     return rows
 
@@ -260,21 +336,32 @@ class Field:
     def __init__(self, weights: dict[str, float], step: np.ndarray):
         self.weights, self.step = weights, step
 
-    def score(self, rows: list[list[str]]) -> list[float]:
-        get = self.weights.get
-        return [sum(get(x, 0.0) for x in f) for f in rows]
-
-    def decode(self, rows: list[list[str]]) -> list[int]:
-        """Viterbi."""
+    def _above(self, node: Node | None) -> float:
+        """Summed weights of an element's and its ancestors' features, kept with the elements."""
+        todo = []
+        while node and node.score is None:
+            todo.append(node)
+            node = node.parent
+        total = node.score if node else 0.0
+        for node in reversed(todo):
+            total += sum(self.weights.get(x, 0.0) for x in node.new)
+            node.score = total
+        return total
+
+    def score(self, page: list[Block]) -> list[float]:
+        return [self._above(node) + sum(self.weights.get(x, 0.0) for x in sorted(_look(page, i))) for i, (_, _, node) in enumerate(page)]
+
+    def decode(self, page: list[Block]) -> list[int]:
+        """Viterbi; the blocks are scored by this field only."""
         (s00, s01), (s10, s11) = self.step.tolist()
         back, a, b = [], 0.0, 0.0
-        for i, e in enumerate(self.score(rows)):
+        for i, e in enumerate(self.score(page)):
             if i:
                 p, q = a + s00 >= b + s10, a + s01 >= b + s11
                 a, b = (a + s00 if p else b + s10), (a + s01 if q else b + s11)
                 back.append((0 if p else 1, 0 if q else 1))
             b += e
-        if not rows:
+        if not page:
             return []
         out = [int(b > a)]
         for step in reversed(back):
@@ -329,7 +416,7 @@ def trained() -> Field:
 
 def main_text(page: str | None, field: Field) -> str:
     found = blocks(page or "")
-    return "\n".join(b[0] for b, y in zip(found, field.decode(features(found))) if y)
+    return "\n".join(b[0] for b, y in zip(found, field.decode(found)) if y)
 
 
 def extract(pages: DataFrame, field: Field | None = None) -> DataFrame:

@@ -397,7 +397,7 @@ def test_html(spark):
     field = html_extract.trained()
     good = total = 0
     for page, labels in html_extract.labelled_pages(150, 77):
-        found = field.decode(html_extract.features(html_extract.blocks(page)))
+        found = field.decode(html_extract.blocks(page))
         good, total = good + sum(a == b for a, b in zip(found, labels)), total + len(labels)
     assert good / total > 0.97
     page = "<html><head><title>T</title><script>a</p></script></head><body><nav><ul><li><a href=/>Home</a></ul></nav><article><h1>Big &amp; bold</h1><p><b>First  line of the\n text.<br><p>Second one follows here.</article><div class=comments><p>Nice post.</p></div><footer>&copy; x"
@@ -406,6 +406,102 @@ def test_html(spark):
     assert html_extract.extract(rows).count() == 5
 
 
+#: Hand-made pages with the text that a reader would take from them.
+PAGES = [
+    ("<article><p>One  two.</p><p><a href=\"x>link</a> Second part here, and more of it.</p></article>", "One two.\nlink Second part here, and more of it."),
+    ("<article><h1>Head</h1><p title=\"a > b\">First one is here now.<p class='x' id=\"y\">A &lt;b&gt; &#0000065;&amp;&#x42; end of it.</article>", "Head\nFirst one is here now.\nA <b> A&B end of it."),
+    ("<body><nav><ul><li><a href=/>Home</a><li><a href=/b>News</a></ul></nav><main><p>Plain text, 1 < 2 and 3 > 2 here.<br>Next line.</p></main><footer>&copy; 2024 x</footer>", "Plain text, 1 < 2 and 3 > 2 here. Next line."),
+    ("<article><p>Text before it.</p><div class=\"ad\">Buy this now.</div><p>Text behind it, longer than that.</p></article><div class=\"comments\"><p>I like it.</p></div>", "Text before it.\nText behind it, longer than that."),
+    ("<article><p>A sentence before a script.</p><script>if (a < b) { x = '</p>' }</script><style>p { }</style><!-- <p>not this</p> --><p>And a sentence behind.</p></article>", "A sentence before a script.\nAnd a sentence behind."),
+    ("<main><p>Number &#99999999999999999999999999; and &#xD800; stay one sign here.</p></main>", "Number \ufffd and \ufffd stay one sign here."),
+    ("<header><h2>Site name</h2></header><article><p>Unclosed <b>bold <i>and italic text goes on.<p>Second paragraph of the text.</article><aside><p>Related words.</p></aside>", "Unclosed bold and italic text goes on.\nSecond paragraph of the text."),
+    ("", ""), ("<", ""), ("<a \"", ""), ("<!-- open <p>x</p>", ""), ("<script>x", ""),
+]
+
+
+@pytest.mark.parametrize("k", range(len(PAGES)))
+def test_html_by_hand(k):
+    page, want = PAGES[k]
+    assert html_extract.main_text(page, html_extract.trained()) == want
+
+
+def test_html_tokens():
+    """Tags by other means: an unclosed quote ends its tag at the first >, a sound one hides it."""
+    kinds = lambda page: [(t or "T") for _, t, _ in html_extract._tokens(page)]
+    assert kinds('<a href="x>y</a>') == ["a", "T", "/a"] and kinds('<a href="x>y">z</a>') == ["a", "T", "/a"] and kinds("<a b='>'>x<c d=\">\"/>") == ["a", "T", "c"]
+    assert kinds("a < b <3 </ x") == ["T"] and kinds("<title>a<b></TITLE >x") == ["title", "=title", "T"] and kinds("<script>a</scripts></script>b") == ["script", "=script", "T"]
+    assert kinds("<p") == ["p"] and kinds("<!DOCTYPE x><?y><!--a--><p>") == ["p"]
+
+
+@pytest.mark.parametrize("part", ['<a "x ', "<div>", "<div>x", "<li><span>", "</b>", "<!", "<!--", "<p>a<div>b", "&#9", "<ul><li>x", '<a href="', "<title>", "<p class=a>", "</script", "<svg>", "<td><tr>"])
+def test_html_time_is_linear(part):
+    """Four times the page takes about four times as long, and a long page passes quickly."""
+    import time
+
+    field = html_extract.trained()
+    took = []
+    for n in (20_000, 80_000):
+        runs = []
+        for _ in range(2):
+            began = time.process_time()
+            html_extract.main_text("<article><p>Start of a text.</p>" + part * n, field)
+            runs.append(time.process_time() - began)
+        took.append(min(runs))
+    assert took[1] < 8 * took[0] + 0.5 and took[1] < 20
+
+
+def test_html_against_a_tag_tree():
+    """Every page of sf0.01 against a tree by the standard library's parser and plain rules on its tags and classes."""
+    import duckdb
+    from html.parser import HTMLParser
+
+    class Tree(HTMLParser):
+        def __init__(self):
+            super().__init__(convert_charrefs=True)
+            self.open, self.out, self.held = [], [], []
+
+        def flush(self):
+            text = " ".join("".join(self.held).split())
+            inside = [t for t, _ in self.open]
+            if text and "article" in inside and not {"nav", "aside", "footer", "form", "header"} & set(inside) and not any(c in ("ad", "comments") for _, c in self.open):
+                self.out.append(text)
+            self.held = []
+
+        def handle_starttag(self, tag, attrs):
+            if tag == "br":
+                self.held.append(" ")
+                return
+            if tag not in ("a", "b", "i"):
+                self.flush()
+            if tag != "meta":
+                self.open.append((tag, dict(attrs).get("class")))
+
+        def handle_endtag(self, tag):
+            if tag not in ("a", "b", "i"):
+                self.flush()
+            while any(t == tag for t, _ in self.open) and self.open.pop()[0] != tag:
+                pass
+
+        def handle_data(self, data):
+            if not {"script", "style"} & {t for t, _ in self.open}:
+                self.held.append(data)
+
+    field = html_extract.trained()
+    for (page,) in duckdb.sql("select html from '/root/testdata/sf0.01/pages.parquet'").fetchall():
+        tree = Tree()
+        tree.feed(page or "")
+        tree.close()
+        tree.flush()
+        assert html_extract.main_text(page, field) == "\n".join(tree.out)
+
+
+def test_html_empty_and_long(spark):
+    rows = spark.createDataFrame([(1, "u", "<article><p>" + "Word after word. " * 100_000), (2, "u", "x" * 2_000_000)], "page_id long, url string, html string")
+    got = {r["page_id"]: r["n_chars"] for r in html_extract.extract(rows).collect()}
+    assert got[1] == len("Word after word. ") * 100_000 - 1
+    assert html_extract.extract(rows.where("page_id = 9")).count() == 0
+
+
 def test_classifier_held_out(spark):
     """The scorer agrees with the true labels, which it never saw, more often than the weak labels of single labellers would."""
     d = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")

@@ -26,6 +26,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession
 
+from . import kernels
 from .common import table
 
 WORD_FILE = _tokenizer_assets.path("word_bpe_49k.json")
@@ -191,7 +192,7 @@ def digests(docs: DataFrame, file: str = WORD_FILE) -> DataFrame:
         bpe = codec(file)
         for b in batches:
             rows = []
-            for t in b.column("text").to_pylist():
+            for (t,) in kernels.rows_of(b, "text"):
                 ids, decoded = bpe.encode(t or "")
                 rows.append((len(ids) // 4, hashlib.sha256(ids).hexdigest(), hashlib.sha256(decoded.encode()).hexdigest()))
             cols = list(zip(*rows)) if rows else [()] * 3

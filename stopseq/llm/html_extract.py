@@ -31,6 +31,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
+from . import kernels
 from .common import table
 
 TRAIN_PAGES = 300
@@ -425,7 +426,7 @@ def extract(pages: DataFrame, field: Field | None = None) -> DataFrame:
 
     def run(batches):
         for b in batches:
-            texts = [main_text(x, field) for x in b.column("html").to_pylist()]
+            texts = [main_text(x, field) for (x,) in kernels.rows_of(b, "html")]
             yield pa.RecordBatch.from_arrays([b.column("page_id"), b.column("url"), pa.array(texts, pa.string()), pa.array([len(x) for x in texts], pa.int64())], names=["page_id", "url", "text", "n_chars"])
     return pages.select("page_id", "url", "html").mapInArrow(run, "page_id long, url string, text string, n_chars long")
 

@@ -15,7 +15,7 @@ class _WordHash(dict):
     """word bytes -> 64-bit hash; emptied when large, so memory stays bounded."""
 
     def __missing__(self, word: bytes) -> int:
-        if len(self) > 300_000:
+        if len(self) > 200_000:
             self.clear()
         value = xxhash.xxh3_64_intdigest(word)
         if len(word) <= 64:
@@ -26,11 +26,21 @@ class _WordHash(dict):
 _hashes = _WordHash()
 
 
-def utf8(column: pa.Array | pa.ChunkedArray) -> list[bytes | None]:
-    """The strings' UTF-8 bytes, without decoding them."""
-    if pa.types.is_large_string(column.type):
-        return column.cast(pa.large_binary()).to_pylist()
-    return column.cast(pa.binary()).to_pylist()
+#: Rows of a batch that are Python objects at a time.
+SLICE = 256
+
+
+def utf8(column: pa.Array | pa.ChunkedArray):
+    """The strings' UTF-8 bytes, without decoding them, a slice at a time."""
+    kind = pa.large_binary() if pa.types.is_large_string(column.type) else pa.binary()
+    for at in range(0, len(column), SLICE):
+        yield from column.slice(at, SLICE).cast(kind).to_pylist()
+
+
+def rows_of(batch: pa.RecordBatch, *names: str):
+    """Tuples of the named columns, a slice at a time."""
+    for at in range(0, batch.num_rows, SLICE):
+        yield from zip(*(batch.column(c).slice(at, SLICE).to_pylist() for c in names))
 
 
 def word_hashes(words: list[bytes]) -> np.ndarray:

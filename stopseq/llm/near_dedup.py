@@ -192,7 +192,7 @@ def _blocks(batches, columns):
         return any(r[4] for r in rows) and not all(r[4] for r in rows)
 
     for b in batches:
-        for r in zip(*(b.column(c).to_pylist() for c in columns)):
+        for r in kernels.rows_of(b, *columns):
             if (r[0], r[2], r[3]) != key:
                 if full():
                     yield rows

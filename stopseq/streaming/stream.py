@@ -58,15 +58,8 @@ def meetings(left: DataFrame, right: DataFrame, within: str = "1 hour") -> DataF
     return a.join(b, F.expr(f"oid = boid and bts >= ats and bts <= ats + interval {within}")).select("oid", "left_id", "right_id")
 
 
-def matches(items: DataFrame, cat: DataFrame, bound: Bound, delay: str = "1 day") -> DataFrame:
-    """(oid, ids) of accepted contiguous runs, by state per object.
-
-    Items wait until the watermark has passed them, then step the automaton in time order:
-    contiguity can't be judged before. The state holds waiting items and open partial matches.
-    Expressions over categories only (no temporal parts).
-    """
-    if any(kind == "temporal" for _, kind in bound.kinds()):
-        raise ValueError("streaming matches take conditions on categories only")
+def stepper(bound: Bound):
+    """(live, item) -> (live, matches that end here): the automaton in Python, an item being (time, id, mask, values)."""
     auto = bound.automaton
     uses = {a: bound.uses(a) for a in range(len(auto.atoms))}
     edges, starts, finals, n = auto.edges, sorted(auto.starts), auto.finals, len(bound.variables)
@@ -88,6 +81,89 @@ def matches(items: DataFrame, cat: DataFrame, bound: Bound, delay: str = "1 day"
                 out.append(ids)
         return new, out
 
+    return advance
+
+
+def _conditions(items: DataFrame, cat: DataFrame, bound: Bound, delay: str) -> DataFrame:
+    """Items with their conditions; those of unknown ids stay with none."""
+    rows = items.withWatermark("ts", delay).join(F.broadcast(classes(cat, bound)), "id", "left")
+    return rows.select("oid", "ts", "id", F.coalesce("mask", F.lit(0).cast("long")).alias("mask"), "vals")
+
+
+def matches_by_processor(items: DataFrame, cat: DataFrame, bound: Bound, delay: str = "1 day") -> DataFrame:
+    """`matches` by a stateful processor with two list states, waiting items and open matches, and a timer at the time of the earliest waiting item.
+
+    Needs the RocksDB state store provider.
+    """
+    from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
+    from pyspark.sql.types import StructType
+
+    if any(kind == "temporal" for _, kind in bound.kinds()):
+        raise ValueError("streaming matches take conditions on categories only")
+    advance = stepper(bound)
+
+    class Matcher(StatefulProcessor):
+        def init(self, handle: StatefulProcessorHandle) -> None:
+            import json
+
+            self.handle, self.json = handle, json
+            row = StructType().add("item", "string")
+            self.waiting, self.live = handle.getListState("waiting", row), handle.getListState("live", row)
+
+        def _load(self, state) -> list:
+            return [self.json.loads(r[0]) for r in state.get()] if state.exists() else []
+
+        def _save(self, state, rows) -> None:
+            state.clear()
+            if rows:
+                state.put([(self.json.dumps(r),) for r in rows])
+
+        def handleInputRows(self, key, rows, timerValues):
+            waiting = self._load(self.waiting)
+            for t in rows:
+                waiting += [(int(ts.value // 1000), i, int(m), None if v is None else list(v)) for ts, i, m, v in zip(t["ts"], t["id"], t["mask"], t["vals"])]
+            return self._ready(key, waiting, timerValues)
+
+        def handleExpiredTimer(self, key, timerValues, expiredTimerInfo):
+            return self._ready(key, self._load(self.waiting), timerValues)
+
+        def _ready(self, key, waiting, timers):
+            passed = timers.getCurrentWatermarkInMs() * 1000
+            live, found = [(s, tuple(b), tuple(i)) for s, b, i in self._load(self.live)], []
+            for item in sorted((w for w in waiting if w[0] <= passed), key=_order):
+                live, out = advance(live, tuple(item))
+                found += out
+            waiting = [w for w in waiting if w[0] > passed]
+            self._save(self.waiting, waiting)
+            self._save(self.live, live)
+            for t in list(self.handle.listTimers()):
+                self.handle.deleteTimer(t)
+            if waiting:
+                self.handle.registerTimer(max(min(w[0] for w in waiting) // 1000 + 1, passed // 1000 + 1))
+            if found:
+                yield pd.DataFrame({"oid": [key[0]] * len(found), "ids": [">".join(f) for f in found]})
+
+        def close(self) -> None:
+            pass
+
+    return _conditions(items, cat, bound, delay).groupBy("oid").transformWithStateInPandas(Matcher(), "oid long, ids string", "append", "eventtime")
+
+
+def _order(item) -> tuple:
+    return item[0], item[1] is not None, item[1] or ""
+
+
+def matches(items: DataFrame, cat: DataFrame, bound: Bound, delay: str = "1 day") -> DataFrame:
+    """(oid, ids) of accepted contiguous runs, by state per object.
+
+    Items wait until the watermark has passed them, then step the automaton in time order:
+    contiguity can't be judged before. The state holds waiting items and open partial matches.
+    Expressions over categories only (no temporal parts). An item of an unknown id ends all open matches.
+    """
+    if any(kind == "temporal" for _, kind in bound.kinds()):
+        raise ValueError("streaming matches take conditions on categories only")
+    advance = stepper(bound)
+
     def run(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         import json
 
@@ -95,9 +171,9 @@ def matches(items: DataFrame, cat: DataFrame, bound: Bound, delay: str = "1 day"
         waiting = [tuple(w) for w in waiting]
         live = [(s, tuple(b), tuple(i)) for s, b, i in live]
         for t in batches:
-            waiting += [(int(ts.value // 1000), i, int(m), list(v)) for ts, i, m, v in zip(t["ts"], t["id"], t["mask"], t["vals"])]
+            waiting += [(int(ts.value // 1000), i, int(m), None if v is None else list(v)) for ts, i, m, v in zip(t["ts"], t["id"], t["mask"], t["vals"])]
         passed = state.getCurrentWatermarkMs() * 1000
-        ready = sorted(w for w in waiting if w[0] <= passed)
+        ready = sorted((w for w in waiting if w[0] <= passed), key=_order)
         waiting = [w for w in waiting if w[0] > passed]
         found = []
         for item in ready:
@@ -109,8 +185,7 @@ def matches(items: DataFrame, cat: DataFrame, bound: Bound, delay: str = "1 day"
         if found:
             yield pd.DataFrame({"oid": [key[0]] * len(found), "ids": [">".join(f) for f in found]})
 
-    side = classes(cat, bound)
-    rows = items.withWatermark("ts", delay).join(F.broadcast(side), "id").select("oid", "ts", "id", "mask", "vals")
+    rows = _conditions(items, cat, bound, delay)
     return rows.groupBy("oid").applyInPandasWithState(run, "oid long, ids string", "waiting string, live string", "append", GroupStateTimeout.EventTimeTimeout)
 
 

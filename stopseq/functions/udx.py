@@ -3,7 +3,9 @@
 from __future__ import annotations
 
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+import pyarrow as pa
+import pyarrow.compute as pc
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
@@ -30,5 +32,13 @@ def match_runs(spark: SparkSession, seqs: DataFrame, head: str, tails: tuple[str
                     yield i + 1, j - i + 1
 
     spark.udtf.register("match_runs", F.udtf(Match, returnType="start int, len int"))
-    seqs.createOrReplaceTempView("_seqs")
-    return spark.sql(f"select s.oid, m.start, m.len from _seqs s, lateral match_runs(s.ids, '{head}', '{','.join(tails)}') m")
+    return spark.sql("select s.oid, m.start, m.len from {seqs} s, lateral match_runs(s.ids, :head, :tails) m", args={"head": head, "tails": ",".join(tails)}, seqs=seqs)
+
+
+def _letter_code(ids: pa.Array) -> pa.Array:
+    return pc.binary_join_element_wise(pc.utf8_slice_codeunits(ids, 0, 1), pc.cast(pc.utf8_length(ids), pa.string()), "")
+
+
+def letter_code(ids: Column) -> Column:
+    """First letter and length of an id: an example of an external function on Arrow arrays, as `Functions.register` takes them."""
+    return F.arrow_udf(_letter_code, "string")(ids)

@@ -299,8 +299,7 @@ def agg_rollup_time(s, d):
 
 @query(f"{P17} select categoryName, tier, count(*)::bigint n from it group by grouping sets ((categoryName), (tier), ())")
 def agg_grouping_sets(s, d):
-    _items(s, d).createOrReplaceTempView("_visits")
-    return s.sql("select categoryName, tier, count(*) n from _visits group by grouping sets ((categoryName), (tier), ())")
+    return s.sql("select categoryName, tier, count(*) n from {visits} group by grouping sets ((categoryName), (tier), ())", visits=_items(s, d))
 
 
 @query(f"{P17} select id, count(*) filter (where part = 0)::bigint night, count(*) filter (where part = 1)::bigint morning, count(*) filter (where part = 2)::bigint afternoon, count(*) filter (where part = 3)::bigint evening from it group by id")
@@ -386,14 +385,12 @@ def set_except_variants(s, d):
 
 @query(f"{P17} select distinct oid from it a where exists (select 1 from it b where b.oid = a.oid and b.id = 'S0') and exists (select 1 from it b where b.oid = a.oid and b.id = 'C0')")
 def sub_exists(s, d):
-    _toi(s, d).createOrReplaceTempView("_toi")
-    return s.sql("select distinct oid from _toi a where exists (select 1 from _toi b where b.oid = a.oid and b.id = 'S0') and exists (select 1 from _toi b where b.oid = a.oid and b.id = 'C0')")
+    return s.sql("select distinct oid from {toi} a where exists (select 1 from {toi} b where b.oid = a.oid and b.id = 'S0') and exists (select 1 from {toi} b where b.oid = a.oid and b.id = 'C0')", toi=_toi(s, d))
 
 
 @query(f"{P17}, p as (select oid, count(*) n from it group by oid) select oid, n::bigint n from p where n > (select avg(n) from p)")
 def sub_scalar(s, d):
-    _toi(s, d).groupBy("oid").agg(F.count("*").alias("n")).createOrReplaceTempView("_per")
-    return s.sql("select oid, n from _per where n > (select avg(n) from _per)")
+    return s.sql("select oid, n from {per} where n > (select avg(n) from {per})", per=_toi(s, d).groupBy("oid").agg(F.count("*").alias("n")))
 
 
 @query("with recursive g as (select 0 s, 0 k union all select t, k + 1 from g join (values (0, 1), (1, 1), (1, 2)) e(f, t) on f = s where k < 6) select s::int s, k::int k, count(*)::bigint n from g group by s, k")
@@ -412,8 +409,7 @@ def sample_objects(s, d):
 @query(f"{P17} select ['night', 'morning', 'afternoon', 'evening'][part + 1] as part, count(*)::bigint n from it group by 1")
 def udf_sql_range(s, d):
     s.sql("create or replace temporary function part_of_day(t timestamp_ntz) returns string return element_at(array('night', 'morning', 'afternoon', 'evening'), cast(hour(t) div 6 as int) + 1)")
-    _toi(s, d).createOrReplaceTempView("_toi")
-    return s.sql("select part_of_day(ts) part, count(*) n from _toi group by 1")
+    return s.sql("select part_of_day(ts) part, count(*) n from {toi} group by 1", toi=_toi(s, d))
 
 
 _LONGEST = f"{P17}, x as (select oid, id, pos - row_number() over (partition by oid, left(id, 1) order by pos) g, left(id, 1) c from it) select oid, max(n)::bigint longest from (select oid, c, g, count(*) n from x group by oid, c, g) group by oid"
@@ -431,13 +427,54 @@ def fn_empty(s, d):
     return prep.sequences(_toi(s, d).where(F.lit(False))).select("oid", F.array_join("ids", ">").alias("ids"))
 
 
-@query()
+@query(f"""{P17}, b as (select oid, pos, id, max(case when id <> 'S0' then pos end) over (partition by oid order by pos rows between unbounded preceding and 1 preceding) q from it)
+select oid, start::int as start, (pos - start + 1)::int len from (select oid, pos, unnest(range(coalesce(q, 0) + 1, pos)) start from b where id in ('V0', 'V3', 'V6', 'V9'))""")
 def udtf_match_runs(s, d):
     from stopseq.functions.udx import match_runs
 
     return match_runs(s, prep.sequences(_toi(s, d)), "S0", ("V0", "V3", "V6", "V9"))
 
 
+@query(f"{P17} select id, sum(gap)::bigint gaps from (select id, date_diff('microsecond', ts, lead(ts) over (partition by oid order by pos)) gap from it) where gap is not null group by id")
+def layout_sorted(s, d):
+    """Microseconds until the next item, over a table dealt by object and sorted within its partitions: the window needs no further exchange or sort."""
+    from pyspark.sql import Window
+
+    toi = _toi(s, d).repartition("oid").sortWithinPartitions("oid", "pos")
+    gap = F.timestamp_diff("MICROSECOND", F.col("ts"), F.lead("ts").over(Window.partitionBy("oid").orderBy("pos")))
+    return toi.select("id", gap.alias("gap")).where("gap is not null").groupBy("id").agg(F.sum("gap").alias("gaps"))
+
+
+@query(f"{P17} select id, left(id, 1) || length(id) code, count(*)::bigint n from it group by 1, 2")
+def udf_arrow_scalar(s, d):
+    from stopseq.functions.udx import letter_code
+
+    return _toi(s, d).select("id", letter_code(F.col("id")).alias("code")).groupBy("id", "code").agg(F.count("*").alias("n"))
+
+
+@query(f"{P17} select a.id || '>' || b.id pattern, 2 len, count(distinct a.oid)::bigint oids from it a join it b on a.oid = b.oid and b.pos = a.pos + 1 where left(a.id, 1) = left(b.id, 1) and b.topic = 'north' group by 1")
+def external_function(s, d):
+    """An expression over an external function: two places whose names begin alike, the second in the north."""
+    from stopseq.functions.udx import letter_code
+    from stopseq.plans.compile import bind
+    from stopseq.plans.scan import scan
+    from stopseq.plans.support import answer
+    from stopseq.sources import tables
+
+    catalog = tables.place17_catalog()
+    catalog.functions.register("letter", lambda c: F.substring(letter_code(c), 1, 1))
+    toi = _toi(s, d)
+    return answer(scan(toi, tables.place17_categories(s), bind("[letter(id)=@x].[letter(id)=@x & topic='north']", catalog)), toi)
+
+
+@query(f"{P17} select a.id || '>' || b.id pattern, 2 len, count(distinct a.oid)::bigint oids from it a join it b on a.oid = b.oid and b.pos = a.pos + 1 where a.tier = b.tier group by 1 having (select count(distinct x.oid) from it x join it y on x.oid = y.oid and y.pos = x.pos + 1 and x.tier = y.tier) * 100 >= 20 * (select count(distinct oid) from it)")
+def facade(s, d):
+    from stopseq.query import Sequences
+    from stopseq.sources import tables
+
+    return Sequences(_toi(s, d), tables.place17_categories(s), tables.place17_catalog()).matching("[tier=@x].[tier=@x]").support(20).patterns()
+
+
 def queries() -> dict:
     return {k: f for k, (f, _) in REGISTRY.items() if k != "fn_empty"}
 

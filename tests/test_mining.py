@@ -131,6 +131,15 @@ def test_frequent_sequences_of_every_length(spark):
     assert got(baselines.frequent_taxonomy(toi, closure, 60)) == frequent(row, lambda c: (c, "vowel" if c in "AE" else "other"))
 
 
+def test_lists_are_not_broadcast(spark, monkeypatch):
+    """A level's files are much smaller than its rows: it meets the later items without passing the driver, however small it looks."""
+    plans, save = {}, baselines.Scratch.save
+    monkeypatch.setattr(baselines.Scratch, "save", lambda self, df, name: plans.update({name: df._jdf.queryExecution().executedPlan().toString()}) or save(self, df, name))
+    toi = spark.createDataFrame([(o, k, c) for o in (1, 2) for k, c in enumerate("ABC")], "oid long, pos int, id string")
+    assert baselines.frequent_sequences(toi, 60, contiguous=False).count() == 7
+    assert all("SortMergeJoin [oid" in plans[f"lists{k}"] and "BroadcastHashJoin [oid" not in plans[f"lists{k}"] for k in (2, 3))
+
+
 def test_place17_counts(spark):
     expect = {"re1": (32, 15), "re2": (112, 15), "re3": (34, 15), "re4": (8, 6), "re5": (0, 0), "re6": (2, 3), "re7": (11, 8)}
     for key, want in expect.items():

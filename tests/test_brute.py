@@ -52,6 +52,17 @@ def test_ties(spark, engine):
         assert got(scan(toi, cat, bind(text, CATALOG), engine)) == matches(text, objects, CATS), text
 
 
+def test_recursive_query_beyond_the_row_limit(spark):
+    """More partial matches than Spark's limit on the rows of a recursive query, which is as before afterwards."""
+    toi, cat, objects = table(spark, 8, False)
+    key = "spark.sql.cteRecursionRowLimit"
+    spark.conf.set(key, 5)
+    try:
+        assert got(scan(toi, cat, bind(TEXTS[0], CATALOG), "sql")) == matches(TEXTS[0], objects, CATS) and spark.conf.get(key) == "5"
+    finally:
+        spark.conf.unset(key)
+
+
 def test_ties_are_routed_or_refused(spark):
     toi = spark.createDataFrame([(1, 1, "A"), (1, 1, "B"), (1, 2, "A")], "oid long, pos int, id string").selectExpr("*", "timestamp_ntz'2024-01-01 00:00:00' ts", "timestamp_ntz'2024-01-01 00:00:00' tf")
     cat = spark.createDataFrame([(i, c["tier"], c["kind"]) for i, c in CATS.items()], "id string, tier string, kind string")

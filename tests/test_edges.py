@@ -36,3 +36,31 @@ def test_session_ends_at_the_gap(spark, tmp_path):
     """Samples exactly twelve hours apart are in two sessions."""
     hours = [("00:00:00", "01:00:00", "13:00:00", "14:30:00"), ("00:00:00", "02:00:00", "13:59:59.999999")]
     assert len(same(spark, tmp_path, "prep_stops_session", [(u, f"2024-01-01 {t}", "view", 10, 10) for u, ts in enumerate(hours) for t in ts])) == 3
+
+
+STEPS = [(1, f"2024-01-01 00:00:0{k}", e, 0, 0) for k, e in enumerate(("signup", "view", "click", "view"))]
+
+
+@pytest.mark.parametrize("name, n", [("cand_cross", 1), ("cte_recursive_paths", 7), ("op_unpivot", 4)])
+def test_items_come_from_the_events(spark, tmp_path, name, n):
+    got = same(spark, tmp_path, name, STEPS)
+    assert len(got) == n and (name != "cand_cross" or got == ["[9.0]"])
+
+
+def test_lists_of_the_cost_come_from_the_events(spark, tmp_path):
+    with pytest.raises(KeyError):  # no SQL: only writes the table
+        same(spark, tmp_path, "cost_paths", STEPS)
+    got = QUERIES["cost_paths"](spark, str(tmp_path)).collect()
+    assert {r["k"]: r["lists"] for r in got} == {1: 3, 2: 3, 3: 2, 4: 1, 5: 0} and all(r["comparisons"] == r["paths"] * r["lists"] for r in got) and len(got) == 35
+
+
+@pytest.mark.parametrize("name, n", [("scan_category_xml", 4), ("signature_classes", 3)])
+def test_categories_come_from_the_parts(spark, tmp_path, name, n):
+    part = pd.DataFrame({"p_partkey": [1, 2, 3, 10], "p_brand": ["A", "A", "B", "A"], "p_type": ["PROMO", "SMALL", "SMALL", "LARGE"], "p_size": [5, 20, 50, 30]})
+    for t in ("orders", "lineitem", "supplier", "nation", "region"):
+        (tmp_path / f"{t}.parquet").symlink_to(f"/root/testdata/sf0.001/{t}.parquet")
+    part.to_parquet(tmp_path / "part.parquet")
+    con = duckdb.connect()
+    con.sql(f"create view part as select * from '{tmp_path}/part.parquet'")
+    got = rows(QUERIES[name](spark, str(tmp_path)).toPandas())
+    assert got == rows(con.sql(SQL[name]).df()) and len(got[1]) == n
